@@ -67,13 +67,18 @@ def slices(offsets: np.ndarray):
         a = b
 
 
-def words(raw: np.ndarray, offsets: np.ndarray, lower: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Start, end, hash of each word, and the index of each document's first word (n+1 of them)."""
+def lower(raw: np.ndarray) -> np.ndarray:
+    """The bytes with A-Z in lower case."""
+    return _LOWER[raw]
+
+
+def words(raw: np.ndarray, offsets: np.ndarray, fold: bool, word_bytes: np.ndarray = _IS_WORD) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Start, end, hash of each word (of its lower-case form if fold), and the index of each document's first word (n+1 of them)."""
     n = len(raw)
     if n == 0:
         none = np.zeros(0, np.int64)
         return none, none, np.zeros(0, np.uint64), np.zeros(len(offsets), np.int64)
-    inside = _IS_WORD[raw]
+    inside = word_bytes[raw]
     edge = np.zeros(n + 1, dtype=bool)
     edge[offsets] = True
     before = np.empty(n, dtype=bool)
@@ -85,7 +90,7 @@ def words(raw: np.ndarray, offsets: np.ndarray, lower: bool) -> tuple[np.ndarray
     after[:-1] = inside[1:]
     end = np.flatnonzero(inside & (~after | edge[1:])) + 1
     total = np.zeros(n + 1, dtype=np.uint64)
-    values = _BYTE_VALUE[_LOWER[raw] if lower else raw]
+    values = _BYTE_VALUE[_LOWER[raw] if fold else raw]
     np.cumsum(values * _powers_of(_BASE, "up", n), out=total[1:])
     hashes = mix((total[end] - total[start]) * _powers_of(_BASE_INV, "down", n)[start])
     return start, end, hashes, np.searchsorted(start, offsets)
