@@ -2,8 +2,8 @@
 
 `native` states a linear rule pair as WITH RECURSIVE. Spark's recursion has one relation, UNION ALL
 and no look at the whole of what was found: bags grow along every path and a ring ends only at the
-level limit, rules with two recursive hypotheses and mutual recursion can't be stated, so demand
-rewrites can't run there. `unrolled` expands any program a fixed number of times into one plan.
+level limit, rules with two recursive hypotheses lose answers, and mutual recursion can't be stated,
+so demand rewrites can't run there. `unrolled` expands any program a fixed number of times into one plan.
 """
 
 from __future__ import annotations
@@ -25,7 +25,7 @@ def native(spark: SparkSession, edges: DataFrame, levels: int = 50) -> DataFrame
 
 
 def native_nonlinear(spark: SparkSession, edges: DataFrame) -> DataFrame:
-    """The same with two recursive hypotheses; Spark refuses it."""
+    """The same with two recursive hypotheses: both see the last level only, so answers are lost."""
     edges.createOrReplaceTempView("ruleflow_edges")
     return spark.sql("WITH RECURSIVE r(c0, c1) AS (SELECT c0, c1 FROM ruleflow_edges UNION ALL SELECT a.c0, b.c1 FROM r a JOIN r b ON a.c1 = b.c0) SELECT DISTINCT c0, c1 FROM r")
 
