@@ -23,12 +23,13 @@ from pyspark.sql import functions as F
 from .spark_util import documents, keyed
 
 #: Shares of character classes in edited prose, by language: lower case, upper case,
-#: digits, white space, sentence punctuation, other ASCII signs, other letters.
+#: white space, sentence punctuation, other ASCII signs, other letters. Digits are left out: a few
+#: numbers in a short clean text say nothing against it.
 CLASS_SHARES = {
-    "en": (0.780, 0.025, 0.006, 0.163, 0.024, 0.001, 0.001),
-    "fr": (0.705, 0.025, 0.006, 0.163, 0.026, 0.001, 0.074),
-    "es": (0.722, 0.025, 0.006, 0.163, 0.025, 0.001, 0.058),
-    "de": (0.748, 0.045, 0.006, 0.145, 0.024, 0.001, 0.031),
+    "en": (0.785, 0.025, 0.164, 0.024, 0.001, 0.001),
+    "fr": (0.710, 0.025, 0.164, 0.026, 0.001, 0.074),
+    "es": (0.727, 0.025, 0.164, 0.025, 0.001, 0.058),
+    "de": (0.753, 0.045, 0.146, 0.024, 0.001, 0.031),
 }
 #: The most frequent words of each language, by falling frequency.
 COMMON_WORDS = {
@@ -88,10 +89,10 @@ def _distance(counts: Column, total: Column, shares: list[float]) -> Column:
 
 
 def _class_distance(shape: Column) -> Column:
-    total = shape["n_chars"].cast("double")
-    counts = F.array(*[shape[k].cast("double") for k in ("lower", "upper", "digit", "space", "punct", "sign", "letter")])
+    total = (shape["n_chars"] - shape["digit"]).cast("double")
+    counts = F.array(*[shape[k].cast("double") for k in ("lower", "upper", "space", "punct", "sign", "letter")])
     nearest = let(counts, lambda c: F.array_min(F.array(*[_distance(c, total, list(v)) for v in CLASS_SHARES.values()])))
-    return F.when((shape["n_chars"] >= MIN_CHARS) & (shape["letter"] <= MAX_OTHER_LETTERS * shape["n_chars"]), nearest)
+    return F.when((shape["n_chars"] - shape["digit"] >= MIN_CHARS) & (shape["letter"] <= MAX_OTHER_LETTERS * shape["n_chars"]), nearest)
 
 
 def _word_distance(words: Column, shape: Column) -> Column:
