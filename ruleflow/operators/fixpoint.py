@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.lang import Atom, Program, Rule, RuleError, Var, validate
-from .relations import Relation, columns, infer_types, observed, write_wave
+from .relations import Relation, columns, infer_types, observed, stored, write_wave
 
 
 @dataclass
@@ -76,7 +76,7 @@ def scan_atom(df: DataFrame, atom: Atom, needed: set[Var]) -> DataFrame:
 class Evaluation:
     """One program over bound base relations."""
 
-    def __init__(self, spark: SparkSession, program: Program, base: dict[str, DataFrame], order: str = "demand_first", negation: str = "inflationary", count_firings: bool = True, max_waves: int = 10_000, growing: frozenset[str] = frozenset()):
+    def __init__(self, spark: SparkSession, program: Program, base: dict[str, DataFrame], order: str = "demand_first", negation: str = "inflationary", count_firings: bool = True, max_waves: int = 10_000, growing: frozenset[str] = frozenset(), store_base: bool = True):
         if negation != "inflationary" and any(r.negated for r in program.rules):
             raise RuleError("only inflationary negation is defined for these programs")
         if missing := {a.pred for r in program.rules for a in (*r.body, *r.negated)} - program.derived - set(base) - {f.pred for f in program.facts}:
@@ -84,6 +84,8 @@ class Evaluation:
         self.spark, self.program, self.order, self.count, self.max_waves = spark, validate(program), order, count_firings, max_waves
         self.types = infer_types(program, base)
         self.base = {p: df.toDF(*columns(len(df.columns))) for p, df in base.items()}
+        if store_base:  # every wave reads the tables, so what derives them runs once; False if they are plain stored tables already
+            self.base = {p: df if p in growing else stored(df) for p, df in self.base.items()}
         inner = program.derived | {f.pred for f in program.facts if f.pred not in base} | growing
         self.relations = {p: Relation(spark, p, self.types[p]) for p in sorted(inner)}
         for p in growing:  # tables that get more rows later are relations, whose rows wait to be taken
@@ -201,7 +203,7 @@ class Evaluation:
             if p in self.base:
                 self.base[p] = self.base[p].unionByName(self.spark.createDataFrame(rows, self.base[p].schema)).distinct()
             else:
-                self.relations[p].put(0, len(rows), self.spark.createDataFrame(rows, self.relations[p].schema))
+                self._append(p, self.spark.createDataFrame(rows, self.relations[p].schema), 0)
         found: dict[str, list[DataFrame]] = {}
         for rule in self.program.rules:
             if not any(a.pred in self.relations for a in rule.body):
@@ -277,8 +279,9 @@ def naive(spark: SparkSession, program: Program, base: dict[str, DataFrame]) ->
     began = time.perf_counter()
     for p in {f.pred for f in program.facts} & set(e.relations):
         rows = [f.args for f in dict.fromkeys(program.facts) if f.pred == p]
-        e.relations[p].taken.append((len(rows), spark.createDataFrame(rows, e.relations[p].schema)))
-        e.relations[p].rows = len(rows)
+        e._append(p, spark.createDataFrame(rows, e.relations[p].schema), 0)
+        e.relations[p].take(False)
+        e.relations[p].settle()
     for wave in range(1, e.max_waves + 1):
         found: dict[str, list[DataFrame]] = {}
         for rule in program.rules:

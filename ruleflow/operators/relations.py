@@ -18,8 +18,8 @@ from pyspark.sql import types as T
 
 from ..plans.lang import Program, RuleError, Var
 
-#: Generations of one relation before small ones merge.
-MOST_GENERATIONS = 6
+#: Generations of one relation before small ones merge, and rows of one file then.
+MOST_GENERATIONS, ROWS_PER_FILE = 100, 5_000_000
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -35,6 +35,13 @@ def shared_folder(spark: SparkSession) -> str:
     return context._jsc.sc().getCheckpointDir().get()
 
 
+def stored(df: DataFrame) -> DataFrame:
+    """df written under the shared folder and read back."""
+    path = f"{shared_folder(df.sparkSession)}/base-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def columns(arity: int) -> list[str]:
     return [f"c{i}" for i in range(arity)]
 
@@ -104,87 +111,84 @@ def observed(seen: Observation) -> dict[str, int]:
 
 
 class Relation:
-    """Generations of one predicate's facts. `taken`: already joined by rules; `waiting`: derived, not yet taken."""
+    """Generations of one predicate's facts, as folders. `taken`: already joined by rules; `fresh`: what the running wave takes; `waiting`: derived, not yet taken."""
 
     def __init__(self, spark: SparkSession, pred: str, types: list[T.DataType]):
         self.spark, self.pred = spark, pred
         self.schema = T.StructType([T.StructField(c, k) for c, k in zip(columns(len(types)), types, strict=True)])
-        self.taken: list[tuple[int, DataFrame]] = []
-        self.waiting: list[tuple[int, int, DataFrame]] = []  # wave, rows, facts
-        self.fresh: list[tuple[int, DataFrame]] = []  # what the running wave takes
+        self.taken: list[tuple[int, str]] = []
+        self.fresh: list[tuple[int, str]] = []
+        self.waiting: list[tuple[int, int, str]] = []  # wave, rows, folder
         self.rows = 0
+        self._read: dict[tuple[str, ...], DataFrame] = {}
 
-    def empty(self) -> DataFrame:
-        return self.spark.createDataFrame([], self.schema)
-
-    def _union(self, parts: list[DataFrame]) -> DataFrame | None:
-        return reduce(DataFrame.unionByName, parts) if parts else None
+    def _scan(self, folders: list[str]) -> DataFrame | None:
+        """All the folders as one scan, however many there are."""
+        key = tuple(folders)
+        if not key:
+            return None
+        if key not in self._read:
+            if len(self._read) > 8:
+                self._read.clear()
+            self._read[key] = self.spark.read.schema(self.schema).parquet(*key)
+        return self._read[key]
 
     def known(self) -> DataFrame | None:
         """All facts so far, or None."""
-        return self._union([df for _, df in self.taken + self.fresh] + [df for _, _, df in self.waiting])
+        return self._scan([f for _, f in self.taken + self.fresh] + [f for _, _, f in self.waiting])
 
     def processed(self) -> DataFrame | None:
-        return self._union([df for _, df in self.taken])
+        return self._scan([f for _, f in self.taken])
 
     def facts(self) -> DataFrame:
         out = self.known()
-        return self.empty() if out is None else out
+        return self.spark.createDataFrame([], self.schema) if out is None else out
 
-    def put(self, wave: int, rows: int, df: DataFrame) -> None:
+    def put(self, wave: int, rows: int, folder: str) -> None:
         if rows:
-            self.waiting.append((wave, rows, df))
+            self.waiting.append((wave, rows, folder))
             self.rows += rows
 
     def take(self, oldest_only: bool) -> DataFrame | None:
-        """Move waiting facts (of the oldest wave, or all) to the taken ones, and return them."""
+        """Waiting facts (of the oldest wave, or all) become the fresh ones."""
         if not self.waiting:
             return None
         first = min(w for w, _, _ in self.waiting)
         chosen = [x for x in self.waiting if not oldest_only or x[0] == first]
         self.waiting = [x for x in self.waiting if x not in chosen]
-        self.fresh = [(rows, df) for _, rows, df in chosen]
-        return self._union([df for _, _, df in chosen])
+        self.fresh = [(rows, f) for _, rows, f in chosen]
+        return self._scan([f for _, f in self.fresh])
 
     def settle(self) -> None:
-        """After a wave: what it took counts as taken; many small generations merge."""
+        """After a wave: what it took counts as taken. Of very many generations the small ones merge; the largest is left alone."""
         self.taken += self.fresh
         self.fresh = []
         if len(self.taken) > MOST_GENERATIONS:
-            self.taken.sort(key=lambda x: x[0])
-            small, large = self.taken[:-1], self.taken[-1]
-            if sum(r for r, _ in small) > large[0]:
-                small, large = self.taken, None
-            path = f"{shared_folder(self.spark)}/merged-{uuid.uuid4().hex}"
-            self._union([df for _, df in small]).write.parquet(path)
-            merged = (sum(r for r, _ in small), self.spark.read.schema(self.schema).parquet(path))
-            self.taken = [merged] + ([large] if large else [])
-
-
-def write_wave(spark: SparkSession, parts: dict[str, DataFrame], relations: dict[str, Relation]) -> dict[str, tuple[int, DataFrame]]:
-    """Store what a wave derived, in one job for all predicates of like column types; rows and facts of each."""
-    out: dict[str, tuple[int, DataFrame]] = {}
+            self.taken.sort()
+            small, large = self.taken[:-1], self.taken[-1:]
+            folder = f"{shared_folder(self.spark)}/merged-{uuid.uuid4().hex}"
+            self._scan([f for _, f in small]).repartition(max(1, sum(r for r, _ in small) // ROWS_PER_FILE)).write.parquet(folder)
+            self.taken = [(sum(r for r, _ in small), folder), *large]
+
+
+def write_wave(spark: SparkSession, parts: dict[str, DataFrame], relations: dict[str, Relation]) -> dict[str, tuple[int, str]]:
+    """Store what a wave derived, in one job for all predicates of like column types; rows and folder of each."""
+    out: dict[str, tuple[int, str]] = {}
     groups: dict[tuple, list[str]] = {}
     for p in sorted(parts):
         kinds = {f.dataType.simpleString() for f in relations[p].schema.fields}
-        groups.setdefault(tuple(sorted(kinds)) if len(kinds) == 1 else (p,), []).append(p)
+        groups.setdefault(tuple(kinds) if len(kinds) == 1 else (p, "mixed"), []).append(p)
     for preds in groups.values():
-        path = f"{shared_folder(spark)}/wave-{uuid.uuid4().hex}"
-        width = max(len(relations[p].schema.fields) for p in preds)
-        kind = relations[preds[0]].schema.fields[0].dataType
+        folder, seen = f"{shared_folder(spark)}/wave-{uuid.uuid4().hex}", Observation()
         if len(preds) == 1:
-            seen = Observation()
-            parts[preds[0]].observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(path)
-            out[preds[0]] = (observed(seen).get("n", 0), spark.read.schema(relations[preds[0]].schema).parquet(path))
+            parts[preds[0]].observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(folder)
+            out[preds[0]] = (observed(seen).get("n", 0), folder)
             continue
+        width = max(len(relations[p].schema.fields) for p in preds)
+        kind = relations[preds[0]].schema.fields[0].dataType
         padded = [parts[p].select(F.lit(p).alias("tag"), *columns(len(relations[p].schema.fields)), *[F.lit(None).cast(kind).alias(f"c{i}") for i in range(len(relations[p].schema.fields), width)]) for p in preds]
-        seen = Observation()
         counters = [F.count(F.when(F.col("tag") == p, F.lit(1))).alias(p) for p in preds]
-        reduce(DataFrame.unionByName, padded).observe(seen, *counters).write.partitionBy("tag").parquet(path)
-        schema = T.StructType([T.StructField("tag", T.StringType()), *[T.StructField(c, kind) for c in columns(width)]])
+        reduce(DataFrame.unionByName, padded).observe(seen, *counters).write.partitionBy("tag").parquet(folder)
         counted = observed(seen)
-        whole = spark.read.schema(schema).parquet(path) if any(counted.values()) else None
-        for p in preds:
-            if counted.get(p):
-                out[p] = (counted[p], whole.where(F.col("tag") == p).select(*columns(len(relations[p].schema.fields))))
+        out |= {p: (counted[p], f"{folder}/tag={p}") for p in preds if counted.get(p)}
     return out
