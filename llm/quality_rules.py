@@ -172,4 +172,45 @@ def keep_good(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
 
 def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return with_quality(documents(spark, sf_dir))
+    """The distances are rounded; -1 stands where a histogram isn't judged."""
+    rounded = lambda c: F.round(F.coalesce(c, F.lit(-1.0)), 6)
+    out = with_quality(documents(spark, sf_dir))
+    return out.withColumns({c: rounded(F.col(c)) for c in ("class_distance", "word_distance")})
+
+
+def _sql() -> str:
+    """DuckDB SQL for the same rows."""
+    distance = "sqrt(greatest(list_sum(list_transform(list_zip({counts}, {shares}), lambda z: (CASE WHEN z[1] > 0 THEN z[1] / {total} * log2(z[1] / {total} / ((z[1] / {total} + z[2]) / 2)) ELSE 0 END + CASE WHEN z[2] > 0 THEN z[2] * log2(z[2] / ((z[1] / {total} + z[2]) / 2)) ELSE 0 END) / 2)), 0))"
+    class_distances, word_distances = [], []
+    for language, shares in CLASS_SHARES.items():
+        class_distances.append(distance.format(counts="classes", shares=[float(x) for x in shares], total="(n_chars - digit)"))
+        listed = COMMON_WORDS[language].split()
+        weight = [(r + 1) ** -RANK_POWER for r in range(len(listed))]
+        each = [COVERAGE * w / sum(weight) for w in weight] + [1 - COVERAGE]
+        counts = f"list_append(list_transform({listed}, lambda k: len(list_filter(p, lambda x: x = k))::DOUBLE), len(list_filter(p, lambda x: NOT list_contains({listed}, x)))::DOUBLE)"
+        word_distances.append(distance.format(counts=counts, shares=each, total="n_words"))
+    without = lambda pattern: f"(length(t) - length(regexp_replace(t, '{pattern}', '', 'g')))::DOUBLE"
+    return rf"""
+WITH texts AS (SELECT doc_id, coalesce(text, '') AS t FROM documents),
+parts AS (SELECT doc_id, t, list_filter(regexp_split_to_array(t, '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w, list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS lines FROM texts),
+windows AS (SELECT *, CASE WHEN len(w) < 3 THEN [] ELSE list_transform(range(1, len(w) - 1), lambda i: w[i] || ' ' || w[i + 1] || ' ' || w[i + 2]) END AS tri FROM parts),
+starts AS (SELECT doc_id, x, i FROM (SELECT doc_id, unnest(tri) AS x, unnest(range(1, len(tri) + 1)) AS i FROM windows)),
+inside AS (SELECT doc_id, count(DISTINCT i + k) AS n FROM (SELECT doc_id, i FROM (SELECT *, count(*) OVER (PARTITION BY doc_id, x) AS c FROM starts) WHERE c > 1), (VALUES (0), (1), (2)) v(k) GROUP BY doc_id),
+counted AS (
+  SELECT doc_id, w, length(t) AS n_chars, len(w)::BIGINT AS n_words, list_sum(list_transform(w, lambda x: length(x)))::BIGINT AS word_chars, {without("[#*$%&|<>]")}::BIGINT AS n_symbols,
+    (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines, {without("[a-z]")} AS lo, {without("[A-Z]")} AS up, {without("[0-9]")} AS digit, {without(r"[\x20\x09-\x0D]")} AS sp,
+    {without("[.,;:!?''\"()-]")} AS pu, {without(r"[^\x00-\x7F]")} AS letter, list_transform(w, lambda x: lower(trim(x, '.,;:!?''\"()|'))) AS p
+  FROM windows),
+shaped AS (SELECT *, coalesce(n, 0)::BIGINT AS n_repeat_words, [lo, up, sp, pu, n_chars - letter - lo - up - digit - sp - pu, letter] AS classes FROM counted LEFT JOIN inside USING (doc_id)),
+far AS (
+  SELECT *, CASE WHEN n_chars - digit >= {MIN_CHARS} AND letter <= {MAX_OTHER_LETTERS} * n_chars THEN least({", ".join(class_distances)}) END AS cd,
+    CASE WHEN n_words >= {MIN_WORDS} AND letter <= {MAX_OTHER_LETTERS} * n_chars THEN least({", ".join(word_distances)}) END AS wd,
+    n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed
+  FROM shaped)
+SELECT doc_id, n_words, coalesce(word_chars, 0) AS word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
+  NOT base_failed AND NOT (coalesce(cd, 0) > {MAX_CLASS_DISTANCE} OR coalesce(wd, 0) > {MAX_WORD_DISTANCE} OR coalesce(cd + wd, 0) > {MAX_BOTH}) AS kept,
+  round(coalesce(cd, -1.0), 6) AS class_distance, round(coalesce(wd, -1.0), 6) AS word_distance
+FROM far"""
+
+
+OP6_SQL = _sql()
