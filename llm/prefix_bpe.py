@@ -19,6 +19,7 @@ token); repeated rows get equal ids.
 from __future__ import annotations
 
 import base64
+import struct
 from functools import lru_cache
 
 import numpy as np
@@ -27,8 +28,8 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .spark_util import documents, keyed, map_batches
 
-#: Distinct matches, token pairs and first bytes whose results one process keeps; then it starts afresh.
-KEPT_MATCHES, KEPT_PAIRS, KEPT_HEADS = 300_000, 400_000, 100_000
+#: Distinct matches, token pairs and first bytes whose results one process keeps; then it starts afresh (of matches it keeps two such generations).
+KEPT_MATCHES, KEPT_PAIRS, KEPT_HEADS = 250_000, 400_000, 100_000
 
 
 class PrefixBpe:
@@ -177,16 +178,21 @@ class EditableText:
 
 
 class _Kept(dict):
-    """Little-endian ids of matches, computed when first asked for."""
+    """Little-endian ids of matches, computed when first asked for. When full, it becomes the older generation, from which what is asked for again returns."""
 
     def __init__(self, codec: PrefixBpe):
         super().__init__()
         self.codec = codec
+        self.older: dict[str, bytes] = {}
 
     def __missing__(self, match: str) -> bytes:
-        ids = np.array(self.codec.encode(match.encode()), "<u4").tobytes()
+        ids = self.older.get(match)
+        if ids is None:
+            found = self.codec.encode(match.encode())
+            ids = struct.pack(f"<{len(found)}I", *found)
         if len(match) <= 48:
             if len(self) >= KEPT_MATCHES:
+                self.older = dict(self)
                 self.clear()
             self[match] = ids
         return ids
