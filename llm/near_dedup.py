@@ -9,7 +9,7 @@ least id is found too; (5) union-find turns links into groups.
 
 Defined cases: a null or blank text has an empty set and is linked with nothing; texts of fewer
 words than a shingle have one shingle, the whole sequence; repeated ids with equal text are one
-class; empty input gives an empty result; other columns are ignored by the search and untouched by
+class; a row without an id is linked with nothing and stays; empty input gives an empty result; other columns are ignored by the search and untouched by
 `deduplicate`.
 """
 
@@ -139,7 +139,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """doc_id, n_shingles, component_id: documents linked when 100 * common >= percent * united shingles; component_id is the least id reachable."""
     texts = keyed(docs, id_col, text_col)
     profile = stage(profiles(texts, shingle_words, slots, rows))
-    full = profile.where("n_shingles > 0")
+    full = profile.where("n_shingles > 0 and doc_id is not null")
     classes = full.groupBy("fp1", "fp2", "n_shingles").agg(F.min("doc_id").alias("rep"))
     first = stage(full.join(classes, ["fp1", "fp2", "n_shingles"]).select("doc_id", "rep", F.when(F.col("doc_id") == F.col("rep"), F.col("bands")).alias("bands")))
     banded = first.where("doc_id = rep").dropDuplicates(["doc_id"]).select("doc_id", F.posexplode("bands").alias("band", "key"))

@@ -12,8 +12,9 @@ Overlapping removed windows merge into maximal intervals of words.
 Hashes have 64 bits; among N windows with shared anchors about N^2 / 2^65 pairs collide.
 
 Defined cases: a null, blank or short text (fewer words than a window) loses nothing; repeats
-within one document alone are kept; rows that repeat an id count as that document; empty input
-gives an empty result; other columns pass through `remove_repeats` untouched.
+within one document alone are kept; rows that repeat an id count as that document; a row without
+an id is counted but neither loses words nor takes any from others; empty input gives an empty
+result; other columns pass through `remove_repeats` untouched.
 """
 
 from __future__ import annotations
@@ -174,7 +175,7 @@ def _cut(judged: DataFrame, size: int, with_text: bool) -> DataFrame:
 def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 50, with_text: bool = False) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256, intervals, kept (null unless with_text)."""
     texts = keyed(docs, id_col, text_col)
-    anchors = _anchors(texts, size)
+    anchors = _anchors(texts.where("doc_id is not null"), size)
     shared = anchors.groupBy("whole", "anchor").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high")
     marks = (
         anchors.join(shared, ["whole", "anchor"])
