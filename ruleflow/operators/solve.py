@@ -11,7 +11,7 @@ from .fixpoint import EvalResult, Evaluation, naive
 METHODS = ("fixpoint", "naive", "demand_variant", "demand_subsuming", "magic", "magic_supplementary", "tabled_variant", "tabled_subsuming", "demand_focus", "tabled_focus")
 
 
-def prepare(program: Program, query: Atom, method: str, targets: dict | None = None, criterion: str = "sound", schedule: str = "depth_first") -> tuple[Program, Atom]:
+def prepare(program: Program, query: Atom, method: str, targets: dict | None = None, criterion: str = "sound", schedule: str = "depth_first", early_completion: bool = False) -> tuple[Program, Atom]:
     """The program that the method evaluates, and the query it then answers."""
     if method not in METHODS:
         raise ValueError(f"no method {method!r}")
@@ -24,7 +24,7 @@ def prepare(program: Program, query: Atom, method: str, targets: dict | None = N
     if method.startswith("magic"):
         return magic_rewrite(program, query, method.endswith("supplementary"))
     if method.startswith("tabled"):
-        return tabled_rewrite(program, query, "variant" if method == "tabled_variant" else "subsuming", criterion, schedule)
+        return tabled_rewrite(program, query, "variant" if method == "tabled_variant" else "subsuming", criterion, schedule, early_completion)
     return program, query
 
 

@@ -13,8 +13,11 @@ from .operators import tables as ops
 from .operators.fixpoint import Evaluation
 from .operators.relations import bind
 from .operators.solve import METHODS, solve
+from .plans.cost import program_space, program_time
 from .plans.lang import Atom, Var
-from .plans.patterns import subsuming_patterns, variant_patterns
+from .plans.patterns import annotate, subsuming_patterns, variant_patterns
+from .plans.rewrite import demand_rewrite
+from .sources import generators
 from .sources import workloads as W
 from .sources.workloads import table
 from .streaming import incremental
@@ -56,7 +59,7 @@ def _kin(method: str, m: int, bound: bool):
 
 
 for _m in METHODS:
-    _density = 20 if _m in ("fixpoint", "naive", "demand_focus", "tabled_focus") else 60
+    _density = 20 if _m in ("fixpoint", "naive", "demand_focus", "tabled_focus") else 120 if _m == "magic_supplementary" else 60  # prefixes hold products
     _add(f"kin_{_m}_m{_density}", _kin(_m, _density, True), _kin_sql(_density, True))
 for _m in ("fixpoint", "demand_subsuming", "tabled_subsuming", "demand_focus"):
     _add(f"kin_free_{_m}_m20", _kin(_m, 20, False), _kin_sql(20, False))
@@ -175,7 +178,7 @@ SELECT 'r4', count(*) FROM stmt s JOIN p a ON a.x = s.src JOIN p b ON b.x = s.ds
 
 def _metrics(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Counts of every method on the running example, both free and sparse: order decides demands, so there is no SQL for it."""
-    base = W.fam(spark, sf_dir, 60)
+    base = W.fam(spark, sf_dir, 120)
     rows = []
     for method in METHODS:
         m = solve(spark, W.KIN, Atom("kin", (X, Y)), base, method, count_firings=True).metrics
@@ -211,6 +214,63 @@ _add("advisor_table", lambda s, d: stats.advise(s, W.KIN, Atom("kin", (1, Y)), W
 _add("program_sizes", lambda s, d: stats.program_table(s, W.POINTS_TO, Atom("pt", (1, Y))))
 
 
+def _annotated(kind: str):
+    """The rule copies of each query pattern of the running example, as text."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows = []
+        for string in ("bf", "ff", "fb", "bb"):
+            asked = Atom("kin", tuple(1 if c == "b" else v for c, v in zip(string, (X, Y), strict=True)))
+            found = variant_patterns(W.KIN, asked) if kind == "variant" else subsuming_patterns(W.KIN, asked)
+            rows.append((string, len(annotate(W.KIN, found)), len(demand_rewrite(W.KIN, asked, kind).rules)))
+        return spark.createDataFrame(rows, "query string, annotated_rules long, rewritten_rules long")
+
+    return query
+
+
+_add("annotated_kin_variant", _annotated("variant"), "SELECT * FROM (VALUES ('bf', 4, 8), ('ff', 6, 12), ('fb', 6, 12), ('bb', 2, 4)) t(query, annotated_rules, rewritten_rules)")
+_add("annotated_kin_subsuming", _annotated("subsuming"), "SELECT * FROM (VALUES ('bf', 4, 8), ('ff', 2, 2), ('fb', 6, 12), ('bb', 2, 4)) t(query, annotated_rules, rewritten_rules)")
+
+
+def _costs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Symbolic time and space of both programs, per query pattern and mode."""
+    rows = []
+    for name, program, pred in (("kin", W.KIN, "kin"), ("points_to", W.POINTS_TO, "pt")):
+        for string in ("bf", "ff", "fb", "bb"):
+            asked = Atom(pred, tuple(1 if c == "b" else v for c, v in zip(string, (X, Y), strict=True)))
+            for mode in ("variant", "subsuming"):
+                text = lambda cost: " + ".join(sorted("*".join(map(repr, p)) or "1" for p in cost))
+                rows.append((name, string, mode, text(program_time(program, asked, mode)), text(program_space(program, asked, mode))))
+    return spark.createDataFrame(rows, "program string, query string, mode string, time string, space string")
+
+
+_add("cost_table", _costs)
+
+
+def _worst_case(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Firings and space units of both demand methods on growing worst-case data, both arguments free."""
+    rows = []
+    for groups, fan in ((2, 2), (2, 4), (2, 8)):
+        for method in ("demand_variant", "demand_subsuming"):
+            done = solve(spark, W.KIN, Atom("kin", (X, Y)), {"fam": generators.worst_case(spark, groups, fan)}, method, count_firings=True)
+            rows.append((groups * fan * fan, method, done.metrics.all_firings, done.metrics.space, done.answers.count()))
+    return spark.createDataFrame(rows, "facts long, method string, firings long, space_units long, answers long")
+
+
+_add("sweep_worst_case", _worst_case)
+
+
+def _criteria(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Answers found with each criterion of cover on six facts; the literal one loses some."""
+    fam = spark.createDataFrame([(1, 3), (4, 3), (4, 7), (5, 2), (5, 4), (7, 3)], "c0 long, c1 long")
+    rows = [(c, solve(spark, W.KIN, Atom("kin", (2, Y)), {"fam": fam}, "demand_subsuming", criterion=c).answers.count()) for c in ("sound", "literal")]
+    return spark.createDataFrame(rows, "criterion string, answers long")
+
+
+_add("criteria_compared", _criteria)
+_add("kin_early_completion_m60", lambda s, d: _pairs(solve(s, W.KIN, Atom("kin", (W.least_source(W.fam(s, d, 60), "fam"), Y)), W.fam(s, d, 60), "tabled_subsuming", early_completion=True).answers), _kin_sql(60, True))
+
+
 def _sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = []
     for m in (60, 40, 30, 20):

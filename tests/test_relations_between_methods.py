@@ -30,7 +30,7 @@ def test_every_method_gives_the_exact_answers(case, tables, string, constant):
     assert s.calls <= v.calls
     for order in ("any", "demand_first"):
         assert R.matching(R.fifo(split_binary(demand_rewrite(program, query)), base, order)[0][pred], query) == want
-    for ready, asked in (magic_rewrite(program, query), magic_rewrite(program, query, True), tabled_rewrite(program, query, "variant"), tabled_rewrite(program, query)):
+    for ready, asked in (magic_rewrite(program, query), magic_rewrite(program, query, True), tabled_rewrite(program, query, "variant"), tabled_rewrite(program, query), tabled_rewrite(program, query, early_completion=True)):
         assert R.matching(R.fifo(ready, base)[0][asked.pred], asked) == want
     tabled_v, tabled_s = R.tabled(program, base, query, "variant"), R.tabled(program, base, query)
     assert tabled_v[0] == tabled_s[0] == want
