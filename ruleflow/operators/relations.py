@@ -2,7 +2,7 @@
 
 A generation is Parquet written once by a wave; lineage ends there, so a lost executor costs a task,
 not the history. Facts carry set semantics; NULL never matches, so base facts with a NULL in any
-column are left out on binding. Small generations merge when there are many, the largest stays.
+column are left out on binding. Small generations merge when there are many, large ones stay as they are.
 """
 
 from __future__ import annotations
@@ -18,8 +18,9 @@ from pyspark.sql import types as T
 
 from ..plans.lang import Program, RuleError, Var
 
-#: Generations of one relation before small ones merge, and rows of one file then.
-MOST_GENERATIONS, ROWS_PER_FILE = 100, 5_000_000
+#: Small generations of one relation before they merge (a scan of over 32 folders lists them in a job), rows of one file then,
+#: and rows from which a generation is never written again, so that merging writes a fact a bounded number of times.
+MOST_GENERATIONS, ROWS_PER_FILE, LARGE_GENERATION = 24, 5_000_000, 1_000_000
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -160,12 +161,12 @@ class Relation:
         return self._scan([f for _, f in self.fresh])
 
     def settle(self) -> None:
-        """After a wave: what it took counts as taken. Of very many generations the small ones merge; the largest is left alone."""
+        """After a wave: what it took counts as taken. Of many generations the small ones merge; a large one is left alone."""
         self.taken += self.fresh
         self.fresh = []
-        if len(self.taken) > MOST_GENERATIONS:
-            self.taken.sort()
-            small, large = self.taken[:-1], self.taken[-1:]
+        small = [x for x in self.taken if x[0] < LARGE_GENERATION]
+        if len(small) > MOST_GENERATIONS:
+            large = [x for x in self.taken if x[0] >= LARGE_GENERATION]
             folder = f"{shared_folder(self.spark)}/merged-{uuid.uuid4().hex}"
             self._scan([f for _, f in small]).repartition(max(1, sum(r for r, _ in small) // ROWS_PER_FILE)).write.parquet(folder)
             self.taken = [(sum(r for r, _ in small), folder), *large]

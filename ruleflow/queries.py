@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -11,10 +12,10 @@ from .functions import stats
 from .operators import sqlrec
 from .operators import tables as ops
 from .operators.fixpoint import Evaluation
-from .operators.relations import bind
+from .operators.relations import bind, shared_folder
 from .operators.solve import METHODS, solve
-from .plans.cost import program_space, program_time
-from .plans.lang import Atom, Var
+from .plans.cost import beats_variant, program_space, program_time
+from .plans.lang import Atom, Var, merge_queries
 from .plans.patterns import annotate, subsuming_patterns, variant_patterns
 from .plans.rewrite import demand_rewrite
 from .sources import generators
@@ -271,6 +272,49 @@ _add("criteria_compared", _criteria)
 _add("kin_early_completion_m60", lambda s, d: _pairs(solve(s, W.KIN, Atom("kin", (W.least_source(W.fam(s, d, 60), "fam"), Y)), W.fam(s, d, 60), "tabled_subsuming", early_completion=True).answers), _kin_sql(60, True))
 
 
+def _schedules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Subsuming patterns under each schedule of goal-driven evaluation."""
+    rows = []
+    for name, program, pred in (("kin", W.KIN, "kin"), ("points_to", W.POINTS_TO, "pt")):
+        for schedule in ("depth_first", "local", "batched"):
+            found = subsuming_patterns(program, Atom(pred, (X, Y)), schedule=schedule)
+            rows.append((name, schedule, ",".join(sorted(s for _, s in found))))
+    return spark.createDataFrame(rows, "program string, schedule string, patterns string")
+
+
+_add("patterns_schedules", _schedules)
+
+
+def _covered(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Hypotheses whose subqueries a more general query covers, which makes subsuming methods grow slower than variant ones."""
+    rows = []
+    for name, program, pred in (("kin", W.KIN, "kin"), ("points_to", W.POINTS_TO, "pt"), ("closure", W.CLOSURE, "reach")):
+        rows += [(name, rule, place) for rule, place in beats_variant(program, Atom(pred, (X, Y)))]
+    return spark.createDataFrame(rows, "program string, rule long, hypothesis long")
+
+
+_add("covered_subqueries", _covered)
+
+
+def _demand_calls(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Subqueries opened per method, one argument bound: order decides which, so there is no SQL for it."""
+    base = W.fam(spark, sf_dir, 120)
+    query = Atom("kin", (W.least_source(base, "fam"), Y))
+    rows = [(m, solve(spark, W.KIN, query, base, m).metrics.demands) for m in ("demand_variant", "demand_subsuming", "demand_focus")]
+    return spark.createDataFrame(rows, "method string, demands long")
+
+
+_add("demand_calls_kin", _demand_calls)
+
+
+def _merged(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two queries folded into one by a rule: pairs, and the pairs that start where they end."""
+    program, asked = merge_queries(W.KIN, [Atom("kin", (X, Y)), Atom("kin", (Y, Var("Z")))])
+    return solve(spark, program, asked, W.fam(spark, sf_dir, 60), "demand_subsuming").answers.toDF("x", "y", "z")
+
+
+_add("kin_merged_queries_m60", _merged, f"WITH RECURSIVE {_HOP.format(m=60)}, fam AS (SELECT DISTINCT src, dst FROM hop), {_KIN} SELECT a.x, a.y, b.y AS z FROM r a JOIN r b ON b.x = a.y")
+
 def _sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = []
     for m in (60, 40, 30, 20):
@@ -290,6 +334,16 @@ _add("stat_domain", lambda s, d: stats.domain([table(s, d, "orders").select("o_c
 
 # ---- relational operators ------------------------------------------------------------------------
 _add("scan_parquet", lambda s, d: table(s, d, "orders").where(F.col("o_totalprice") > 200000).select("o_orderkey", "o_custkey"), "SELECT o_orderkey, o_custkey FROM orders WHERE o_totalprice > 200000")
+
+
+def _json(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """nation written as JSON lines under the shared folder and read back with its schema."""
+    nation, path = table(spark, sf_dir, "nation"), f"{shared_folder(spark)}/json-{uuid.uuid4().hex}"
+    nation.write.json(path)
+    return spark.read.schema(nation.schema).json(path)
+
+
+_add("src_json", _json, "SELECT n_nationkey, n_name, n_regionkey FROM nation")
 _add("project_head", lambda s, d: table(s, d, "customer").select("c_custkey", F.lit("segment").alias("kind"), "c_mktsegment"), "SELECT c_custkey, 'segment' AS kind, c_mktsegment FROM customer")
 _add("filter_guard", lambda s, d: table(s, d, "lineitem").where((F.col("l_quantity") > 45) & (F.col("l_linenumber") != 1) & (F.col("l_partkey") > F.col("l_suppkey"))).select("l_orderkey", "l_linenumber", "l_partkey"), "SELECT l_orderkey, l_linenumber, l_partkey FROM lineitem WHERE l_quantity > 45 AND l_linenumber <> 1 AND l_partkey > l_suppkey")
 

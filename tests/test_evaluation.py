@@ -5,9 +5,10 @@ import random
 import duckdb
 import pytest
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from ruleflow.functions import reference as R
 from ruleflow.functions import stats
-from ruleflow.operators import sqlrec
+from ruleflow.operators import relations, sqlrec
 from ruleflow.operators import tables as ops
 from ruleflow.operators.fixpoint import Evaluation
 from ruleflow.operators.relations import bind
@@ -170,3 +171,18 @@ def test_queries_against_sql(spark, name):
     assert sorted(got.columns) == sorted(want.columns)
     order = sorted(got.columns)
     assert sorted(map(repr, (tuple(r[c] for c in order) for r in got.collect()))) == sorted(map(repr, want.select(*order).fetchall()))
+
+
+def test_small_generations_merge_and_large_ones_stay(spark, monkeypatch):
+    monkeypatch.setattr(relations, "MOST_GENERATIONS", 3)
+    monkeypatch.setattr(relations, "LARGE_GENERATION", 5)
+    kept = relations.Relation(spark, "p", [T.LongType()])
+    for wave, rows in enumerate([6, 1, 2, 7, 3, 1]):
+        df = spark.range(wave * 10, wave * 10 + rows).toDF("c0")
+        for n, folder in relations.write_wave(spark, {"p": df}, {"p": kept}).values():
+            kept.put(wave, n, folder)
+        kept.take(False)
+        kept.settle()
+    assert sorted(n for n, _ in kept.taken) == [6, 7, 7]
+    assert {r[0] for r in kept.facts().collect()} == {w * 10 + i for w, rows in enumerate([6, 1, 2, 7, 3, 1]) for i in range(rows)}
+    assert kept.facts().count() == kept.rows == 20
