@@ -8,7 +8,8 @@ quoted lines come from is what it replies to. Threads follow these links to thei
 conversation is ordered by thread, then depth, then turn, with the quotes taken out.
 
 Links are looked up in a table with one row per hash and conversation, so a line that millions of
-messages share joins each quote with one original only. Roots are found by doubling pointers.
+messages share joins each quote with one original only. Roots are found by doubling pointers,
+whichever way links go; only a link that would close a ring is cut.
 
 Defined cases: a null text has no lines and stays null; an empty one stays empty; lines with fewer
 than MIN_LETTERS letters or figures don't identify an original; a quote without an original links to
@@ -64,17 +65,47 @@ def link(messages: DataFrame, conv_col: str = "conv_id", turn_col: str = "turn",
     return best.select("conv_id", "turn", F.col("best.place.conv_id").alias("reply_conv"), F.col("best.place.turn").alias("reply_turn"), "n_linked")
 
 
-def roots(links: DataFrame) -> DataFrame:
-    """conv_id, turn, root_conv, root_turn, depth of every linked message. Links that form a ring (across conversations) are cut at its least message."""
-    ahead = (F.col("reply_conv") < F.col("conv_id")) | ((F.col("reply_conv") == F.col("conv_id")) & (F.col("reply_turn") < F.col("turn")))
-    now = stage(links.where(ahead).select("conv_id", "turn", F.col("reply_conv").alias("root_conv"), F.col("reply_turn").alias("root_turn"), F.lit(1).cast("long").alias("depth")))
+def _follow(links: DataFrame) -> tuple[DataFrame, bool]:
+    """conv_id, turn, root_conv, root_turn, depth by doubling pointers, and whether rings are left: then `root` is a message with a link for all that lead into one.
+
+    The messages that are reached and have a link themselves only get fewer from round to round; once as many are left as before, each
+    of them is reached from one of themselves, so they are exactly the messages on rings.
+    """
+    now = stage(links.select("conv_id", "turn", F.col("reply_conv").alias("root_conv"), F.col("reply_turn").alias("root_turn"), F.lit(1).cast("long").alias("depth")))
+    before = -1
     while True:
         onward = now.select(F.col("conv_id").alias("root_conv"), F.col("turn").alias("root_turn"), F.col("root_conv").alias("next_conv"), F.col("root_turn").alias("next_turn"), F.col("depth").alias("more"))
-        jumped = now.join(onward, ["root_conv", "root_turn"], "left")
-        now = stage(jumped.select("conv_id", "turn", F.coalesce("next_conv", "root_conv").alias("root_conv"), F.coalesce("next_turn", "root_turn").alias("root_turn"), (F.col("depth") + F.coalesce("more", F.lit(0))).alias("depth"), F.col("more").isNotNull().alias("moved")))
-        if now.where("moved").isEmpty():
-            return now.drop("moved")
-        now = now.drop("moved")
+        jumped = stage(now.join(onward, ["root_conv", "root_turn"], "left"))
+        reached = jumped.where("more is not null").select("root_conv", "root_turn").distinct().count()
+        if reached in (0, before):
+            return now, reached > 0
+        before = reached
+        now = jumped.select("conv_id", "turn", F.coalesce("next_conv", "root_conv").alias("root_conv"), F.coalesce("next_turn", "root_turn").alias("root_turn"), (F.col("depth") + F.coalesce("more", F.lit(0))).alias("depth"))
+
+
+def _least_of_rings(links: DataFrame, on_ring: DataFrame) -> DataFrame:
+    """conv_id, turn of the least message of each ring, by doubling pointers that carry the least message passed."""
+    ring = links.join(on_ring, ["conv_id", "turn"], "left_semi")
+    now = stage(ring.select("conv_id", "turn", F.col("reply_conv").alias("far_conv"), F.col("reply_turn").alias("far_turn"), F.struct("conv_id", "turn").alias("least")))
+    while True:
+        onward = now.select(F.col("conv_id").alias("far_conv"), F.col("turn").alias("far_turn"), F.col("far_conv").alias("next_conv"), F.col("far_turn").alias("next_turn"), F.col("least").alias("other"))
+        jumped = now.join(onward, ["far_conv", "far_turn"])
+        now = stage(jumped.select("conv_id", "turn", F.col("next_conv").alias("far_conv"), F.col("next_turn").alias("far_turn"), F.least("least", "other").alias("least"), (F.col("other") < F.col("least")).alias("changed")))
+        if now.where("changed").isEmpty():
+            return now.where("least.conv_id = conv_id and least.turn = turn").select("conv_id", "turn")
+        now = now.drop("changed")
+
+
+def roots(links: DataFrame) -> DataFrame:
+    """conv_id, turn, root_conv, root_turn, depth of every linked message. Links that form a ring are cut at its least message, which becomes a root; all others are kept."""
+    found, rings = _follow(links)
+    if not rings:
+        return found
+    heads = links.select(F.col("conv_id").alias("root_conv"), F.col("turn").alias("root_turn"))
+    lost = stage(found.join(heads, ["root_conv", "root_turn"], "left_semi").select("conv_id", "turn", "root_conv", "root_turn"))
+    cut = _least_of_rings(links, lost.select(F.col("root_conv").alias("conv_id"), F.col("root_turn").alias("turn")).distinct())
+    again, _ = _follow(links.join(lost, ["conv_id", "turn"], "left_semi").join(cut, ["conv_id", "turn"], "left_anti"))
+    return found.join(lost, ["conv_id", "turn"], "left_anti").unionByName(again)
 
 
 def conversations(messages: DataFrame, conv_col: str = "conv_id", turn_col: str = "turn", role_col: str = "role", text_col: str = "text") -> DataFrame:

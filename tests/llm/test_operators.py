@@ -322,6 +322,42 @@ def test_op7_links_quotes(spark):
     assert quotation.conversations(frame.unionAll(frame)).count() == 2 * len(rows) and quotation.conversations(frame.where("turn < 0")).count() == 0
 
 
+def test_op7_keeps_links_to_later_conversations(spark):
+    rows = [(8, 0, "user", "A line that only this one holds"), (3, 0, "user", "> A line that only this one holds\nAnd an answer to it"), (1, 0, "user", "> And an answer to it\nfine")]
+    frame = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    got = {r["conv_id"]: (r["reply_conv"], r["root_conv"], r["depth"]) for r in quotation.conversations(frame).collect()}
+    assert got == {8: (None, 8, 0), 3: (8, 8, 1), 1: (3, 8, 2)}
+
+
+@pytest.mark.parametrize("seed", [0, 1])
+def test_op7_cuts_rings_only(spark, seed):
+    rng = random.Random(seed)
+    place = [(rng.randrange(1000), i % 3) for i in range(0, 120)]
+    place = sorted(set(place), key=lambda _: rng.random())
+    to = {p: place[rng.randrange(len(place))] for p in place[:100]}
+    to = {p: q for p, q in to.items() if p != q}
+    rings = [place[-13:], place[-15:-13]] if seed else []  # one of thirteen, one of two
+    for ring in rings:
+        to |= dict(zip(ring, ring[1:] + ring[:1], strict=True))
+    expected = {}
+    cut = set()
+    for start in to:
+        path = [start]
+        while path[-1] in to and to[path[-1]] not in path:
+            path.append(to[path[-1]])
+        if path[-1] in to:
+            cut.add(min(path[path.index(to[path[-1]]) :]))
+    for start in to:
+        now, depth = start, 0
+        while now in to and now not in cut:
+            now, depth = to[now], depth + 1
+        if depth:
+            expected[start] = (*now, depth)
+    links = spark.createDataFrame([(*p, *q) for p, q in to.items()], "conv_id long, turn long, reply_conv long, reply_turn long")
+    assert cut or not seed
+    assert {(r["conv_id"], r["turn"]): (r["root_conv"], r["root_turn"], r["depth"]) for r in quotation.roots(links).collect()} == expected
+
+
 def test_op8_learns_and_sums_in_linear_time(spark, nothing):
     model = quality_classifier.FactorisationMachine(seed=3)
     rng = np.random.default_rng(0)
