@@ -3,24 +3,26 @@
 Messages quote others with lines that begin with '>' marks, one for each level. Each quoted line is
 normalised (marks, case, punctuation and repeated white space go) and hashed; the hash is looked up
 among the unquoted lines of all messages, where equal lines are represented by the earliest of the
-same conversation, or else by the earliest of all. The original that most of a message's outermost
-quoted lines come from is what it replies to. Threads follow these links to their roots, and a
-conversation is ordered by thread, then depth, then turn, with the quotes taken out.
+same conversation if it comes before the quoting message, or else by the earliest of all other
+conversations. The original that most of a message's outermost quoted lines come from is what it
+replies to. Threads follow these links to their roots, and a conversation is ordered by thread, then
+depth, then turn, with the quotes taken out.
 
-Links are looked up in a table with one row per hash and conversation, so a line that millions of
-messages share joins each quote with one original only. Roots are found by doubling pointers,
-whichever way links go; only a link that would close a ring is cut.
+Links are looked up in a table with one row per hash and conversation, and in one with the two least
+conversations of each hash, so a line that millions of messages share joins each quote with two rows
+only. Roots are found by doubling pointers, whichever way links go; only a link that would close a
+ring is cut.
 
 Defined cases: a null text has no lines and stays null; an empty one stays empty; lines with fewer
 than MIN_LETTERS letters or figures don't identify an original; a quote without an original links to
-nothing; without any quote a message replies to the turn before it in form only, that is, it has no
-link and is its own root; repeated rows of one turn count as one message for links and keep their
-rows in the result.
+nothing; a message without conv_id or turn is no original and has no link; without any quote a message
+replies to the turn before it in form only, that is, it has no link and is its own root; repeated rows
+of one turn count as one message for links and keep their rows in the result.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .quality_rules import let
@@ -52,14 +54,17 @@ def _without_quotes(lines: Column) -> Column:
 
 def link(messages: DataFrame, conv_col: str = "conv_id", turn_col: str = "turn", text_col: str = "text") -> DataFrame:
     """conv_id, turn, reply_conv, reply_turn, n_linked: what each message with identified quotes replies to."""
-    lines = messages.select(F.col(conv_col).alias("conv_id"), F.col(turn_col).alias("turn"), F.explode(parse(F.col(text_col))).alias("x")).select("conv_id", "turn", "x.level", "x.key").where("key is not null")
+    named = messages.select(F.col(conv_col).alias("conv_id"), F.col(turn_col).alias("turn"), F.col(text_col).alias("text")).where("conv_id is not null and turn is not null")
+    lines = named.select("conv_id", "turn", F.explode(parse(F.col("text"))).alias("x")).select("conv_id", "turn", "x.level", "x.key").where("key is not null")
     own = lines.where("level = 0").groupBy("key", "conv_id").agg(F.min("turn").alias("turn"))
-    anywhere = own.groupBy("key").agg(F.min(F.struct("conv_id", "turn")).alias("place"))
+    two = own.withColumn("rank", F.row_number().over(Window.partitionBy("key").orderBy("conv_id"))).where("rank <= 2")  # whoever quotes, one of them is in another conversation
+    nth = [F.min(F.when(F.col("rank") == i, F.struct("conv_id", "turn"))) for i in (1, 2)]
+    anywhere = two.groupBy("key").agg(nth[0].alias("first"), nth[1].alias("second"))
     quoted = lines.where("level > 0").groupBy("conv_id", "turn", "key").agg(F.min("level").alias("level"))
     near = own.select(F.col("conv_id"), F.col("key"), F.col("turn").alias("near_turn"))
     found = quoted.join(near, ["conv_id", "key"], "left").join(anywhere, "key", "left")
-    here = F.col("near_turn") < F.col("turn")
-    place = F.when(here, F.struct("conv_id", F.col("near_turn").alias("turn"))).otherwise(F.when((F.col("place.conv_id") != F.col("conv_id")) | (F.col("place.turn") < F.col("turn")), F.col("place")))
+    elsewhere = F.when(F.col("first.conv_id") != F.col("conv_id"), F.col("first")).otherwise(F.col("second"))
+    place = F.when(F.col("near_turn") < F.col("turn"), F.struct("conv_id", F.col("near_turn").alias("turn"))).otherwise(elsewhere)
     votes = found.select("conv_id", "turn", "level", place.alias("place")).where("place is not null").groupBy("conv_id", "turn", "level", "place").agg(F.count(F.lit(1)).alias("n"))
     best = votes.groupBy("conv_id", "turn").agg(F.min(F.struct("level", (-F.col("n")).alias("less"), "place")).alias("best"), F.sum("n").alias("n_linked"))
     return best.select("conv_id", "turn", F.col("best.place.conv_id").alias("reply_conv"), F.col("best.place.turn").alias("reply_turn"), "n_linked")

@@ -358,6 +358,19 @@ def test_op7_cuts_rings_only(spark, seed):
     assert {(r["conv_id"], r["turn"]): (r["root_conv"], r["root_turn"], r["depth"]) for r in quotation.roots(links).collect()} == expected
 
 
+def test_op7_finds_originals_of_other_conversations(spark):
+    line = "The very line that is quoted here"
+    rows = [
+        (None, 0, "user", line), (2, None, "user", line), (1, 0, "user", "hello"), (1, 2, "user", f"> {line}\n{line}"), (1, 5, "user", line), (2, 4, "user", f"> {line}"),
+        (3, 0, "user", line), (3, 1, "user", f"> {line}"), (4, 0, "user", line), (5, 0, "user", "> Said without an id by someone"), (None, None, "user", "Said without an id by someone"),
+        (6, 1, "user", "> Only ever said here\nOnly ever said here"),
+    ]
+    frame = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    got = {(r["conv_id"], r["turn"]): (r["reply_conv"], r["reply_turn"]) for r in quotation.conversations(frame).collect()}
+    assert got[1, 2] == (3, 0) and got[2, 4] == (1, 2) and got[3, 1] == (3, 0)
+    assert got[5, 0] == (None, None) and got[6, 1] == (None, None) and len(got) == len(rows)
+
+
 def test_op8_learns_and_sums_in_linear_time(spark, nothing):
     model = quality_classifier.FactorisationMachine(seed=3)
     rng = np.random.default_rng(0)
