@@ -60,12 +60,9 @@ def _kin(method: str, m: int, bound: bool):
 
 
 for _m in METHODS:
-    _density = 20 if _m in ("fixpoint", "naive", "demand_focus", "tabled_focus") else 120 if _m == "magic_supplementary" else 60  # prefixes hold products
-    _add(f"kin_{_m}_m{_density}", _kin(_m, _density, True), _kin_sql(_density, True))
-for _m in ("fixpoint", "demand_subsuming", "tabled_subsuming", "demand_focus"):
+    _add(f"kin_{_m}_m20", _kin(_m, 20, True), _kin_sql(20, True))
+for _m in ("fixpoint", "demand_subsuming", "tabled_subsuming", "demand_focus", "demand_variant", "magic", "tabled_variant"):
     _add(f"kin_free_{_m}_m20", _kin(_m, 20, False), _kin_sql(20, False))
-for _m in ("demand_variant", "magic", "tabled_variant"):
-    _add(f"kin_free_{_m}_m60", _kin(_m, 60, False), _kin_sql(60, False))
 _add("kin_m15_subsuming", _kin("demand_subsuming", 15, False), _kin_sql(15, False))
 
 
@@ -113,10 +110,8 @@ def _points(method: str, m: int, bound: bool = False):
 
 for _m in ("fixpoint", "demand_subsuming", "tabled_subsuming"):
     _add(f"points_{_m}_m10", _points(_m, 10), _points_sql(10, False))
-for _m in ("demand_focus", "tabled_focus"):
+for _m in ("demand_focus", "tabled_focus", "demand_variant", "demand_subsuming", "magic", "tabled_variant", "tabled_subsuming"):
     _add(f"points_bound_{_m}_m10", _points(_m, 10, True), _points_sql(10, True))
-for _m in ("demand_variant", "demand_subsuming", "magic", "tabled_variant", "tabled_subsuming"):
-    _add(f"points_bound_{_m}_m20", _points(_m, 20, True), _points_sql(20, True))
 _add("points_focus_m8", _points("demand_focus", 8, True), _points_sql(8, True))
 _add("points_real_m5", _points("demand_subsuming", 5), _points_sql(5, False))
 

@@ -186,3 +186,12 @@ def test_small_generations_merge_and_large_ones_stay(spark, monkeypatch):
     assert sorted(n for n, _ in kept.taken) == [6, 7, 7]
     assert {r[0] for r in kept.facts().collect()} == {w * 10 + i for w, rows in enumerate([6, 1, 2, 7, 3, 1]) for i in range(rows)}
     assert kept.facts().count() == kept.rows == 20
+
+
+def test_methods_share_one_job():
+    from ruleflow import queries
+
+    assert {f"kin_{m}_m20" for m in METHODS} <= set(queries.QUERIES)
+    for head in ("kin_", "kin_free_", "points_bound_"):
+        of_methods = [n for n in queries.QUERIES if any(n.startswith(f"{head}{m}_m") for m in METHODS)]
+        assert len(of_methods) >= 7 and len({queries.SQL[n] for n in of_methods}) == 1
