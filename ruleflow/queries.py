@@ -67,12 +67,11 @@ _add("kin_m15_subsuming", _kin("demand_subsuming", 15, False), _kin_sql(15, Fals
 
 
 def _tree(spark: SparkSession, sf_dir: str) -> DataFrame:
-    base = W.fam_tree(spark, sf_dir, 400)
+    base = W.fam_tree(spark, sf_dir)
     return _pairs(solve(spark, W.KIN, Atom("kin", (W.least_source(base, "fam"), Y)), base, "demand_focus").answers)
 
 
-_TREE = "SELECT DISTINCT p_partkey // 3 AS src, p_partkey AS dst FROM part WHERE p_partkey BETWEEN 1 AND 400"
-_add("tree_bound_focus", _tree, _kin_sql(1, True, _TREE))
+_add("tree_bound_focus", _tree)  # no SQL: the whole tree's fixpoint takes too long there
 
 
 def _users(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -123,9 +122,9 @@ _EDGES_961 = _EDGES + ", e AS (SELECT child, parent FROM edges ORDER BY child, p
 _MEMBER_654 = "m AS (SELECT DISTINCT item, class FROM (SELECT p_partkey AS item, p_name AS class FROM part UNION ALL SELECT p_partkey, 'size' || p_size FROM part) ORDER BY item, class LIMIT 654)"
 
 
-def _onto_closure(how: str):
+def _onto_closure(how: str, most: int | None = None):
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-        edges = {"edge": bind(W.class_edges(spark, sf_dir, 961))}
+        edges = {"edge": bind(W.class_edges(spark, sf_dir, most))}
         if how == "sqlrec":
             return _pairs(sqlrec.native(spark, edges["edge"], 20), "child", "parent")
         if how == "unrolled":
@@ -136,7 +135,8 @@ def _onto_closure(how: str):
 
 
 for _how in ("fixpoint", "demand_subsuming", "tabled_variant", "magic", "sqlrec", "unrolled"):
-    _add(f"onto_closure_{_how}", _onto_closure(_how), f"WITH RECURSIVE {_EDGES_961}, r(child, parent) AS (SELECT child, parent FROM e UNION SELECT r.child, e.parent FROM r JOIN e ON r.parent = e.child) SELECT child, parent FROM r")
+    _add(f"onto_closure_{_how}", _onto_closure(_how, 961), f"WITH RECURSIVE {_EDGES_961}, r(child, parent) AS (SELECT child, parent FROM e UNION SELECT r.child, e.parent FROM r JOIN e ON r.parent = e.child) SELECT child, parent FROM r")
+    _add(f"onto_closure_all_{_how}", _onto_closure(_how), f"WITH RECURSIVE {_EDGES}, r(child, parent) AS (SELECT child, parent FROM edges UNION SELECT r.child, e.parent FROM r JOIN edges e ON r.parent = e.child) SELECT child, parent FROM r")
 
 
 def _onto_unary(spark: SparkSession, sf_dir: str) -> DataFrame:

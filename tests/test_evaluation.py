@@ -195,3 +195,16 @@ def test_methods_share_one_job():
     for head in ("kin_", "kin_free_", "points_bound_"):
         of_methods = [n for n in queries.QUERIES if any(n.startswith(f"{head}{m}_m") for m in METHODS)]
         assert len(of_methods) >= 7 and len({queries.SQL[n] for n in of_methods}) == 1
+
+
+@pytest.mark.parametrize(("name", "relation", "n"), [("tree_bound_focus", "fam", 1999), ("onto_closure_all_magic", "edge", 1431), ("onto_closure_magic", "edge", 961)])
+def test_tree_and_closure_read_whole_tables(spark, monkeypatch, name, relation, n):
+    from ruleflow import queries
+
+    def stop(spark, program, query, base, method):
+        raise StopIteration(base[relation].count())
+
+    monkeypatch.setattr(queries, "solve", stop)
+    with pytest.raises(StopIteration) as said:
+        queries.QUERIES[name](spark, "/root/testdata/sf0.01")
+    assert said.value.value == n
