@@ -39,19 +39,19 @@ WEIGHTS = (1.0, 1e-3, 1e-3)
 def encoder(path: str):
     """The byte-level BPE of a tokenizers JSON file, run by tiktoken: the same ids, several times faster.
 
-    Ids are ranks of merges in such files, so its vocabulary is all that is needed.
+    Ids are ranks of merges in such files, so its vocabulary and added tokens are all that is needed; the text of an added token becomes its id, as there.
     """
     from llm import _tokenizer_assets
     import tiktoken
 
     with open(path, encoding="utf-8") as f:
         described = json.load(f)
-    special = {x["content"] for x in described.get("added_tokens", [])}
+    special = {x["content"]: x["id"] for x in described.get("added_tokens", [])}
     visible = [*range(33, 127), *range(161, 173), *range(174, 256)]  # bytes that stand for themselves in such files
     byte_of = {chr(b): b for b in visible}
     byte_of |= {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in set(visible))}
     ranks = {bytes(byte_of[c] for c in token): i for token, i in described["model"]["vocab"].items() if token not in special}
-    return tiktoken.Encoding("json-vocabulary", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    return tiktoken.Encoding("json-vocabulary", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=special)
 
 
 def token_pieces(docs: DataFrame, vocabulary: str, end_id: int = END_ID, max_tokens: int = MAX_TOKENS) -> DataFrame:
@@ -62,7 +62,7 @@ def token_pieces(docs: DataFrame, vocabulary: str, end_id: int = END_ID, max_tok
         ids = batch.column("doc_id").to_pylist()
         rows: list[tuple] = []
         for doc, text in zip(ids, batch.column("text"), strict=True):
-            tokens = np.append(encode(text.as_py(), disallowed_special=()).astype("<u4"), np.array([end_id], "<u4"))
+            tokens = np.append(encode(text.as_py(), allowed_special="all").astype("<u4"), np.array([end_id], "<u4"))
             n = len(tokens)
             first = n if n <= max_tokens else n % max_tokens or max_tokens
             ends = [first, *range(first + max_tokens, n + 1, max_tokens)]

@@ -119,6 +119,15 @@ def test_op2_packs_whole_documents(docs, nothing):
     assert packing.pack_documents(nothing, path).count() == 0
 
 
+def test_op2_added_tokens_as_in_the_library():
+    from llm import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    for text in ("a <|endoftext|> b", "<|endoftext|>", "x<|endoftext|><|endoftext|>\n y", "no <|endoftext| here"):
+        assert list(packing.encoder(path).encode_to_numpy(text, allowed_special="all")) == Tokenizer.from_file(path).encode(text, add_special_tokens=False).ids
+
+
 @pytest.mark.parametrize("score", ["norm", "dot"])
 def test_op2_plan_keeps_every_capacity(score):
     rng = random.Random(4)
