@@ -68,7 +68,10 @@ def exact_firings(program: Program, relations: dict[str, DataFrame]) -> DataFram
 
 
 def advise(spark: SparkSession, program: Program, query: Atom, relations: dict[str, DataFrame]) -> DataFrame:
-    """method, predicted_time, predicted_space with measured sizes, cheapest first. Relations may hold derived predicates too; others count as universe."""
+    """method, predicted_time, predicted_space with measured sizes, cheapest first. Relations may hold derived predicates too; others count as universe.
+
+    The figures are bounds. On bound queries of sparse data, subsumption alone suppresses few demands (504,811 of 505,522 stay on the running example), and only focus lowers the bound.
+    """
     rows = []
     for method in METHODS:
         mode = "variant" if "variant" in method or "magic" in method else "subsuming"
@@ -85,6 +88,12 @@ def advise(spark: SparkSession, program: Program, query: Atom, relations: dict[s
     return spark.createDataFrame(sorted(rows, key=lambda r: (r[1], r[2], r[0])), "method string, predicted_time double, predicted_space double")
 
 
+def ratio(program: Program, query: Atom, relations: dict[str, DataFrame], counted: int, mode: str = "subsuming", what: str = "time") -> float:
+    """The formula with sizes measured on base and derived relations, over what was counted. At least 1 where the formula is a bound and all its sizes are measured."""
+    cost = program_time(program, query, mode) if what == "time" else program_space(program, query, mode)
+    return evaluate(cost, measure(cost, relations)) / max(counted, 1)
+
+
 def program_table(spark: SparkSession, program: Program, query: Atom) -> DataFrame:
     """method, rules, hypotheses, predicates of what each method evaluates."""
     rows = []

@@ -4,8 +4,8 @@ A wave takes waiting facts, joins them with the facts taken before, and stores w
 combination of facts fires once: where several hypotheses of a rule have new facts, positions to
 the left of the chosen one see old and new facts, those to the right only old ones.
 
-order="demand_first" takes the oldest demands while there are any, then all other facts;
-order="any" takes everything at once. Negated hypotheses are tested against all that is known at
+order="demand_first" takes the oldest demands while there are any, then the other facts of the first
+component that has some; order="any" takes everything at once. Negated hypotheses are tested against all that is known at
 that moment, and demands of one wave against the more general demands of the same wave first, so
 two demands never block each other.
 
@@ -17,19 +17,22 @@ of generations are known from their files.
 from __future__ import annotations
 
 import time
+from collections.abc import Mapping
 from dataclasses import dataclass, field
 from functools import reduce
 
-from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..plans.lang import Atom, Program, Rule, RuleError, Var, validate
-from .relations import Relation, columns, infer_types, observed, stored, write_wave
+from ..plans.joins import join_steps, layouts
+from ..plans.lang import Atom, Program, Rule, RuleError, Var, ranks, validate
+from .onetask import choose
+from .relations import LARGE_GENERATION, Manifest, Relation, columns, forget_at_exit, infer_types, stored, write_wave
 
 
 @dataclass
 class Metrics:
-    """firings: body matches before duplicates go. inferred: facts per predicate. maps: rows of second layouts. waves, products, seconds."""
+    """firings: body matches before duplicates go. inferred: facts per predicate. maps: elements of the maps that look-ups by some arguments need. waves, products, seconds; engine: waves or task."""
 
     firings: dict[str, int] = field(default_factory=dict)
     inferred: dict[str, int] = field(default_factory=dict)
@@ -38,11 +41,19 @@ class Metrics:
     waves: int = 0
     products: int = 0
     seconds: float = 0.0
+    engine: str = "waves"
+    #: Facts handed to partial matches by the hypotheses that were looked up; counted by the task engine only.
+    returns: int = 0
 
     @property
     def all_firings(self) -> int:
         return sum(self.firings.values())
 
+    @property
+    def inserts(self) -> int:
+        """Answers stored in memo tables, for the tabled methods."""
+        return sum(n for p, n in self.inferred.items() if p.startswith("t_"))
+
     @property
     def space(self) -> int:
         return sum(self.inferred.values()) + self.maps
@@ -51,7 +62,7 @@ class Metrics:
 @dataclass
 class EvalResult:
     answers: DataFrame
-    relations: dict[str, DataFrame]
+    relations: Mapping[str, DataFrame]
     metrics: Metrics
 
 
@@ -76,24 +87,40 @@ def scan_atom(df: DataFrame, atom: Atom, needed: set[Var]) -> DataFrame:
 class Evaluation:
     """One program over bound base relations."""
 
-    def __init__(self, spark: SparkSession, program: Program, base: dict[str, DataFrame], order: str = "demand_first", negation: str = "inflationary", count_firings: bool = True, max_waves: int = 10_000, growing: frozenset[str] = frozenset(), store_base: bool = True):
+    def __init__(self, spark: SparkSession, program: Program, base: dict[str, DataFrame], order: str = "demand_first", negation: str = "inflationary", count_firings: bool = True, max_waves: int = 10_000, growing: frozenset[str] = frozenset(), store_base: bool = True, state: str | None = None):
         if negation != "inflationary" and any(r.negated for r in program.rules):
             raise RuleError("only inflationary negation is defined for these programs")
         if missing := {a.pred for r in program.rules for a in (*r.body, *r.negated)} - program.derived - set(base) - {f.pred for f in program.facts}:
             raise RuleError(f"no rules, facts or table for {sorted(missing)}")
+        if loose := {n.pred for r in program.rules for n in r.negated} & program.derived - program.demand - program.early:
+            raise RuleError(f"{sorted(loose)} have rules and are negated; solve() evaluates such programs stratum by stratum")
+        for p in program.derived & set(base):
+            raise RuleError(f"{p} has rules and a table; name the table otherwise")
         self.spark, self.program, self.order, self.count, self.max_waves = spark, validate(program), order, count_firings, max_waves
-        self.types = infer_types(program, base)
+        self.types, self.rank = infer_types(program, base), ranks(program)
         self.base = {p: df.toDF(*columns(len(df.columns))) for p, df in base.items()}
-        if store_base:  # every wave reads the tables, so what derives them runs once; False if they are plain stored tables already
+        if store_base:  # every wave reads the tables, so what derives them runs once; plain scans stay where they lie
             self.base = {p: df if p in growing else stored(df) for p, df in self.base.items()}
         inner = program.derived | {f.pred for f in program.facts if f.pred not in base} | growing
         self.relations = {p: Relation(spark, p, self.types[p]) for p in sorted(inner)}
-        for p in growing:  # tables that get more rows later are relations, whose rows wait to be taken
-            self._append(p, self.base.pop(p), 0)
-        for p in program.derived & set(base):
-            raise RuleError(f"{p} has rules and a table; name the table otherwise")
         self.metrics = Metrics()
-        self._observed: list[tuple[str, Observation]] = []
+        self.manifest = Manifest(spark, state) if state else None
+        self.resumed = self.manifest.load() if self.manifest else None
+        if self.resumed:
+            for p, r in self.relations.items():
+                r.restore(self.resumed["relations"][p])
+            self.metrics.waves = self.resumed["waves"]
+        for p in growing:  # tables that get more rows later are relations, whose rows wait to be taken
+            self._append(p, self.base.pop(p), self.metrics.waves)
+
+    def _commit(self) -> None:
+        """The state after a step. Without a manifest the stored folders go when the session ends."""
+        if self.manifest:
+            self.manifest.save({"waves": self.metrics.waves, "relations": {p: r.state() for p, r in self.relations.items()}})
+        else:
+            for r in self.relations.values():
+                while r.made:
+                    forget_at_exit(self.spark, r.made.pop())
 
     def _source(self, pred: str, new: dict[str, DataFrame], version: str) -> DataFrame | None:
         if pred not in self.relations:
@@ -106,27 +133,17 @@ class Evaluation:
         return new[pred] if old is None else old.unionByName(new[pred])
 
     def _body(self, rule: Rule, sources: list[DataFrame], start: int) -> DataFrame:
-        uses: dict[Var, int] = {}
-        for atom in (rule.head, *rule.body, *rule.negated):
-            for v in atom.vars:
-                uses[v] = uses.get(v, 0) + 1
-        needed = {v for v, n in uses.items() if n > 1}
+        needed, steps = join_steps(rule, start)
         left = scan_atom(sources[start], rule.body[start], needed)
-        rest = [i for i in range(len(rule.body)) if i != start]
-        while rest:
-            have = set(left.columns)
-            shared = lambda i: [_name(v) for v in rule.body[i].vars if v in needed and _name(v) in have]  # noqa: E731, B023
-            i = max(rest, key=lambda i: (len(shared(i)) == len([v for v in rule.body[i].vars if v in needed]), len(shared(i)), -i))
-            rest.remove(i)
-            right, on = scan_atom(sources[i], rule.body[i], needed), shared(i)
+        for step in steps:
+            right, on = scan_atom(sources[step.place], rule.body[step.place], needed), [_name(v) for v in step.on]
             if "_" in left.columns:
                 left = left.drop("_") if len(left.columns) > 1 else left
             if on:
                 left = left.join(right.drop("_"), on)
             else:
                 self.metrics.products += 1  # each side first loses what only it uses, and its duplicates
-                later = {_name(v) for k in rest for v in rule.body[k].vars} | {_name(v) for a in (rule.head, *rule.negated) for v in a.vars}
-                kept = [c for c in left.columns if c in later | set(right.columns)]
+                kept = [c for c in left.columns if c in {_name(v) for v in step.later} | set(right.columns)]
                 left = left.select(*kept).distinct() if kept else left.select(F.lit(1).alias("_l")).limit(1)
                 left = left.crossJoin(right.distinct()).drop("_l")
         return left
@@ -144,10 +161,8 @@ class Evaluation:
             if any(s is None for s in sources):
                 continue
             rows = self._body(rule, sources, start)
-            if self.count:
-                seen = Observation()
-                rows = rows.observe(seen, F.count(F.lit(1)).alias("n"))
-                self._observed.append((rule.origin or repr(rule), seen))
+            if self.count:  # a count of its own: adaptive plans drop observed nodes below joins, and their rows with them
+                self._fired(rule, rows)
             for n in rule.negated:
                 if n.pred in self.relations:
                     rows = self._unless(rows, [F.col(_name(a)) if isinstance(a, Var) else F.lit(a) for a in n.args], self.relations[n.pred].known())
@@ -156,6 +171,10 @@ class Evaluation:
             out.append(self.head_rows(rule, rows))
         return out
 
+    def _fired(self, rule: Rule, rows: DataFrame) -> None:
+        label = rule.origin or repr(rule)
+        self.metrics.firings[label] = self.metrics.firings.get(label, 0) + rows.count()
+
     def head_rows(self, rule: Rule, rows: DataFrame) -> DataFrame:
         """The rule's conclusions from matches of its body."""
         kinds = self.types[rule.head.pred]
@@ -179,22 +198,28 @@ class Evaluation:
                         out.append((n.pred, places))
         return out
 
+    def _unknown(self, pred: str, rows: DataFrame) -> DataFrame:
+        """The rows not known yet. A large relation is not shuffled for a few new rows: they are stored first, so their size is known and they can be
+        sent to where the facts lie; the facts among them are then few as well."""
+        known, cols = self.relations[pred].known(), columns(len(self.types[pred]))
+        if known is None:
+            return rows
+        if self.relations[pred].rows >= LARGE_GENERATION:
+            rows = stored(rows)
+            known = known.join(rows, cols, "left_semi")
+        return rows.join(known, cols, "left_anti")
+
     def _store(self, found: dict[str, list[DataFrame]], wave: int) -> None:
         fresh: dict[str, DataFrame] = {}
         for p in sorted(found, key=lambda p: (len(self.types[p]), p)):  # more general demands have fewer arguments
-            rows = reduce(DataFrame.unionByName, found[p]).distinct()
-            known = self.relations[p].known()
-            if known is not None:
-                rows = rows.join(known, columns(len(self.types[p])), "left_anti")
+            rows = self._unknown(p, reduce(DataFrame.unionByName, found[p]).distinct())
             for g, places in self._blockers(p):
                 if g in fresh and g != p:
                     rows = self._unless(rows, [F.col(f"c{x[0]}") if isinstance(x, tuple) else F.lit(x) for x in places], fresh[g])
             fresh[p] = rows
-        for p, (n, df) in write_wave(self.spark, fresh, self.relations).items():
-            self.relations[p].put(wave, n, df)
-        for origin, seen in self._observed:
-            self.metrics.firings[origin] = self.metrics.firings.get(origin, 0) + int(observed(seen).get("n") or 0)
-        self._observed.clear()
+        for p, (n, folder) in write_wave(self.spark, fresh, self.relations).items():
+            self.relations[p].put(wave, n, folder)
+            self.relations[p].made.append(folder)
 
     def run(self) -> Evaluation:
         began = time.perf_counter()
@@ -213,12 +238,11 @@ class Evaluation:
         return self.drain(began)
 
     def _append(self, pred: str, df: DataFrame, wave: int) -> None:
-        rows = df.toDF(*columns(len(df.columns)))
-        known = self.relations[pred].known()
-        if known is not None:
-            rows = rows.join(known, rows.columns, "left_anti")
-        for p, (n, stored) in write_wave(self.spark, {pred: rows}, self.relations).items():
-            self.relations[p].put(wave, n, stored)
+        rows = self._unknown(pred, df.toDF(*columns(len(df.columns))))
+        for p, (n, folder) in write_wave(self.spark, {pred: rows}, self.relations).items():
+            self.relations[p].put(wave, n, folder)
+            self.relations[p].made.append(folder)
+        self._commit()
 
     def feed(self, pred: str, df: DataFrame) -> Evaluation:
         """More rows of a growing table, and all that follows from them. Rows known already change nothing."""
@@ -226,34 +250,41 @@ class Evaluation:
         return self.drain(time.perf_counter())
 
     def drain(self, began: float) -> Evaluation:
-        """Waves until nothing waits."""
+        """Waves until nothing waits. A wave that fails leaves what it took waiting, so a later call goes on from there."""
         for wave in range(self.metrics.waves + 1, self.metrics.waves + self.max_waves + 1):
-            demands = [p for p in self.relations if p in self.program.demand and self.relations[p].waiting]
-            if self.order == "demand_first" and demands:
-                first = min(self.relations[p].waiting[0][0] for p in demands)
-                chosen = [p for p in demands if self.relations[p].waiting[0][0] == first]
-            else:
-                chosen = [p for p in self.relations if self.relations[p].waiting]
+            chosen, oldest = choose(self.order, self.program, self.rank, {p: r.waiting[0][0] for p, r in self.relations.items() if r.waiting})
             if not chosen:
                 break
-            new = {p: self.relations[p].take(self.order == "demand_first" and bool(demands)) for p in chosen}
-            found = {}
-            for rule in self.program.rules:
-                out = self._outputs(rule, new)
-                if out:
-                    found.setdefault(rule.head.pred, []).extend(out)
-            if found:
-                self._store(found, wave)
+            try:
+                new = {p: self.relations[p].take(oldest) for p in chosen}
+                found = {}
+                for rule in self.program.rules:
+                    out = self._outputs(rule, new)
+                    if out:
+                        found.setdefault(rule.head.pred, []).extend(out)
+                if found:
+                    self._store(found, wave)
+            except BaseException:
+                for p in chosen:
+                    self.relations[p].give_back()
+                raise
             for p in chosen:
                 self.relations[p].settle()
             self.metrics.waves = wave
+            self._commit()
         else:
             raise RuleError(f"no fixpoint after {self.max_waves} waves")
-        self.metrics.inferred = {p: r.rows for p, r in self.relations.items()}
-        self.metrics.demands = sum(r.rows for p, r in self.relations.items() if p in self.program.demand)
+        self._finish()
         self.metrics.seconds += time.perf_counter() - began
         return self
 
+    def _finish(self) -> None:
+        self.metrics.inferred = {p: r.rows for p, r in self.relations.items()}
+        self.metrics.demands = sum(r.rows for p, r in self.relations.items() if p in self.program.demand)
+        if self.count:
+            rows = self.metrics.inferred | {p: df.count() for p, df in self.base.items() if any(q == p for q, _ in layouts(self.program))}
+            self.metrics.maps = sum(rows[p] for p, _ in layouts(self.program))
+
     def result(self, query: Atom) -> EvalResult:
         relations = {p: r.facts() for p, r in self.relations.items()}
         known = relations[query.pred] if query.pred in relations else self.base[query.pred]
@@ -289,9 +320,7 @@ def naive(spark: SparkSession, program: Program, base: dict[str, DataFrame]) ->
             if any(s is None for s in sources):
                 continue
             rows = e._body(rule, sources, 0)
-            seen = Observation()
-            rows = rows.observe(seen, F.count(F.lit(1)).alias("n"))
-            e._observed.append((rule.origin or repr(rule), seen))
+            e._fired(rule, rows)
             found.setdefault(rule.head.pred, []).append(e.head_rows(rule, rows))
         e._store(found, wave)
         e.metrics.waves = wave
@@ -303,6 +332,6 @@ def naive(spark: SparkSession, program: Program, base: dict[str, DataFrame]) ->
                 r.settle()
         if not moved:
             break
-    e.metrics.inferred = {p: r.rows for p, r in e.relations.items()}
+    e._finish()
     e.metrics.seconds = time.perf_counter() - began
     return e

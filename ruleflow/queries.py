@@ -8,16 +8,17 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from . import golds
 from .functions import stats
-from .operators import sqlrec
+from .operators import catalog, sqlrec
 from .operators import tables as ops
-from .operators.fixpoint import Evaluation
 from .operators.relations import bind, shared_folder
 from .operators.solve import METHODS, solve
 from .plans.cost import beats_variant, program_space, program_time
 from .plans.lang import Atom, Var, merge_queries
 from .plans.patterns import annotate, subsuming_patterns, variant_patterns
 from .plans.rewrite import demand_rewrite
+from .plans.shapes import as_data
 from .sources import generators
 from .sources import workloads as W
 from .sources.workloads import table
@@ -28,6 +29,11 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
 
 
+def _digits_by_three(keys):
+    """Whether the sum of the decimal digits is a multiple of three."""
+    return keys.map(lambda k: sum(map(int, str(k))) % 3 == 0)
+
+
 def _add(name: str, query, sql: str | None = None) -> None:
     QUERIES[name] = query
     if sql:
@@ -45,33 +51,43 @@ _KIN = """r(x, y) USING KEY (x, y) AS (SELECT src, dst FROM fam UNION
   WHERE NOT EXISTS (SELECT 1 FROM recurring.r k WHERE k.x = h.x AND k.y = b.y))"""
 
 
+_TOP = "(SELECT {0} FROM {1} GROUP BY {0} ORDER BY count(*) DESC, {0} LIMIT 1)"
+
+
 def _kin_sql(m: int, bound: bool, fam: str = "SELECT DISTINCT src, dst FROM hop") -> str:
-    where = " WHERE x = (SELECT min(src) FROM fam)" if bound else ""
+    where = f" WHERE x = {_TOP.format('src', 'fam')}" if bound else ""
     return f"WITH RECURSIVE {_HOP.format(m=m)}, fam AS ({fam}), {_KIN} SELECT x, y FROM r{where}"
 
 
-def _kin(method: str, m: int, bound: bool):
+def _kin(method: str, m: int, bound: bool, **how):
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         base = W.fam(spark, sf_dir, m)
-        first = W.least_source(base, "fam") if bound else X
-        return _pairs(solve(spark, W.KIN, Atom("kin", (first, Y)), base, method).answers)
+        first = W.busiest(base, "fam") if bound else X
+        return _pairs(solve(spark, W.KIN, Atom("kin", (first, Y)), base, method, **how).answers)
 
     return query
 
 
-for _m in METHODS:
+for _m in METHODS:  # every method on one job, the source with most edges bound, and both free
     _add(f"kin_{_m}_m20", _kin(_m, 20, True), _kin_sql(20, True))
-for _m in ("fixpoint", "demand_subsuming", "tabled_subsuming", "demand_focus", "demand_variant", "magic", "tabled_variant"):
     _add(f"kin_free_{_m}_m20", _kin(_m, 20, False), _kin_sql(20, False))
+for _m in ("fixpoint", "demand_subsuming", "tabled_subsuming"):  # the same in distributed waves, whatever the size
+    _add(f"kin_free_{_m}_m20_waves", _kin(_m, 20, False, engine="waves"), _kin_sql(20, False))
 _add("kin_m15_subsuming", _kin("demand_subsuming", 15, False), _kin_sql(15, False))
+_add("kin_split_subsuming_m15", _kin("demand_subsuming", 15, False, split=True), _kin_sql(15, False))
+_add("kin_bound_focus_m15", _kin("demand_focus", 15, True), _kin_sql(15, True))
+
 
+def _tree(method: str):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        base = W.fam_tree(spark, sf_dir)
+        return _pairs(solve(spark, W.KIN, Atom("kin", (W.least_source(base, "fam"), Y)), base, method, split=True).answers)
 
-def _tree(spark: SparkSession, sf_dir: str) -> DataFrame:
-    base = W.fam_tree(spark, sf_dir)
-    return _pairs(solve(spark, W.KIN, Atom("kin", (W.least_source(base, "fam"), Y)), base, "demand_focus").answers)
+    return query
 
 
-_add("tree_bound_focus", _tree)  # no SQL: the whole tree's fixpoint takes too long there
+_add("tree_bound_focus", _tree("demand_focus"))  # no SQL: the whole tree's fixpoint takes too long there
+_add("tree_bound_tabled_focus", _tree("tabled_focus"))
 
 
 def _users(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -91,28 +107,28 @@ p(x, y) USING KEY (x, y) AS (SELECT DISTINCT src, dst FROM stmt WHERE prio = '1-
 
 
 def _points_sql(m: int, bound: bool) -> str:
-    where = " WHERE x = (SELECT min(x) FROM p)" if bound else ""
-    return f"WITH RECURSIVE {_HOP.format(m=m)}, {_POINTS} SELECT x, y FROM p{where}"
+    where = f" WHERE x = {_TOP.format('src', 'busy')}" if bound else ""
+    busy = ", busy AS (SELECT src FROM stmt WHERE prio = '1-URGENT')" if bound else ""
+    return f"WITH RECURSIVE {_HOP.format(m=m)}, {_POINTS}{busy} SELECT x, y FROM p{where}"
 
 
-def _points(method: str, m: int, bound: bool = False):
+def _points(method: str, m: int, bound: bool = False, **how):
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         base = W.statements(spark, sf_dir, m)
-        first = X
-        if bound:  # the least variable that points to anything
-            whole = Evaluation(spark, W.POINTS_TO, base, count_firings=False).run().relations["pt"].facts()
-            first = whole.agg(F.min("c0")).first()[0]
-        return _pairs(solve(spark, W.POINTS_TO, Atom("pt", (first, Y)), base, method).answers)
+        first = W.busiest(base, "address_of") if bound else X  # it points to something, so the answer isn't empty
+        return _pairs(solve(spark, W.POINTS_TO, Atom("pt", (first, Y)), base, method, **how).answers)
 
     return query
 
 
-for _m in ("fixpoint", "demand_subsuming", "tabled_subsuming"):
+for _m in METHODS:
     _add(f"points_{_m}_m10", _points(_m, 10), _points_sql(10, False))
-for _m in ("demand_focus", "tabled_focus", "demand_variant", "demand_subsuming", "magic", "tabled_variant", "tabled_subsuming"):
     _add(f"points_bound_{_m}_m10", _points(_m, 10, True), _points_sql(10, True))
+_add("points_demand_subsuming_m10_waves", _points("demand_subsuming", 10, engine="waves"), _points_sql(10, False))
 _add("points_focus_m8", _points("demand_focus", 8, True), _points_sql(8, True))
-_add("points_real_m5", _points("demand_subsuming", 5), _points_sql(5, False))
+_add("points_real_m5", _points("demand_subsuming", 5, split=True), _points_sql(5, False))
+for _m in ("fixpoint", "demand_focus", "tabled_focus"):  # the program of about 2,430 statements, its first argument bound
+    _add(f"points_real_bound_{_m}_m5", _points(_m, 5, True, split=True), _points_sql(5, True))
 
 # ---- rules: ontology -----------------------------------------------------------------------------
 _EDGES = """edges AS (SELECT DISTINCT * FROM (
@@ -122,14 +138,14 @@ _EDGES_961 = _EDGES + ", e AS (SELECT child, parent FROM edges ORDER BY child, p
 _MEMBER_654 = "m AS (SELECT DISTINCT item, class FROM (SELECT p_partkey AS item, p_name AS class FROM part UNION ALL SELECT p_partkey, 'size' || p_size FROM part) ORDER BY item, class LIMIT 654)"
 
 
-def _onto_closure(how: str, most: int | None = None):
+def _onto_closure(how: str, most: int | None = None, **more):
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         edges = {"edge": bind(W.class_edges(spark, sf_dir, most))}
         if how == "sqlrec":
             return _pairs(sqlrec.native(spark, edges["edge"], 20), "child", "parent")
         if how == "unrolled":
             return _pairs(sqlrec.unrolled(spark, W.CLOSURE, edges, "reach", 4), "child", "parent")
-        return _pairs(solve(spark, W.CLOSURE, Atom("reach", (X, Y)), edges, how).answers, "child", "parent")
+        return _pairs(solve(spark, W.CLOSURE, Atom("reach", (X, Y)), edges, how, **more).answers, "child", "parent")
 
     return query
 
@@ -137,23 +153,56 @@ def _onto_closure(how: str, most: int | None = None):
 for _how in ("fixpoint", "demand_subsuming", "tabled_variant", "magic", "sqlrec", "unrolled"):
     _add(f"onto_closure_{_how}", _onto_closure(_how, 961), f"WITH RECURSIVE {_EDGES_961}, r(child, parent) AS (SELECT child, parent FROM e UNION SELECT r.child, e.parent FROM r JOIN e ON r.parent = e.child) SELECT child, parent FROM r")
     _add(f"onto_closure_all_{_how}", _onto_closure(_how), f"WITH RECURSIVE {_EDGES}, r(child, parent) AS (SELECT child, parent FROM edges UNION SELECT r.child, e.parent FROM r JOIN edges e ON r.parent = e.child) SELECT child, parent FROM r")
+_add("onto_closure_all_waves", _onto_closure("demand_subsuming", None, engine="waves"), SQL["onto_closure_all_fixpoint"])
 
 
-def _onto_unary(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """961 unary rules as data: rules of one shape are rows of a rule table, so a wave is one join however many there are."""
+def _onto_members(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two rules over a table of 961 class edges and 654 memberships."""
     base = {"sub_class": bind(W.class_edges(spark, sf_dir, 961)), "member": bind(W.memberships(spark, sf_dir))}
     return _pairs(solve(spark, W.MEMBERS, Atom("class", (X, Y)), base, "demand_subsuming").answers, "item", "class")
 
 
-_add("onto_unary_961", _onto_unary, f"WITH RECURSIVE {_EDGES_961}, {_MEMBER_654}, r(item, class) AS (SELECT item, class FROM m UNION SELECT r.item, e.parent FROM r JOIN e ON r.class = e.child) SELECT item, class FROM r")
+_ONTO = f"WITH RECURSIVE {_EDGES_961}, {_MEMBER_654}, r(item, class) AS (SELECT item, class FROM m UNION SELECT r.item, e.parent FROM r JOIN e ON r.class = e.child)"
+_add("onto_members_as_facts", _onto_members, f"{_ONTO} SELECT item, class FROM r")
+
+
+def _onto_rules(method: str):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """A program of one rule for each class edge and one fact for each membership: the items of the class of all parts."""
+        program, names = W.ontology(spark, sf_dir)
+        found = solve(spark, program, Atom(names["Part"], (X,)), {}, method).answers
+        return found.select(F.col("c0").alias("item"))
+
+    return query
+
+
+for _m in METHODS:
+    _add(f"onto_rules_961_{_m}", _onto_rules(_m), f"{_ONTO} SELECT item FROM r WHERE class = 'Part'")
+
+
+def _onto_shaped(engine: str):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """The same rules turned into rows of a rule table by their shape, every class asked for."""
+        program, names = W.ontology(spark, sf_dir)
+        shaped = as_data(program)
+        base = {p: bind(spark.createDataFrame(rows, ", ".join(f"p{i} string" for i in range(len(rows[0]))))) for p, rows in shaped.tables.items()}
+        found = solve(spark, shaped.program, Atom("holds1", (X, Y)), base, "demand_subsuming", engine=engine).answers
+        classes = spark.createDataFrame([(n, c) for c, n in names.items()], "c0 string, class string")
+        return found.join(F.broadcast(classes), "c0").select(F.col("c1").alias("item"), "class")  # as many rows as the program has predicates
+
+    return query
+
+
+_add("onto_rules_961_as_data", _onto_shaped("task"), f"{_ONTO} SELECT item, class FROM r")
+_add("onto_rules_961_as_data_waves", _onto_shaped("waves"), f"{_ONTO} SELECT item, class FROM r")
 
 # ---- measures ------------------------------------------------------------------------------------
 
 
 def _firings_kin(spark: SparkSession, sf_dir: str) -> DataFrame:
     base = W.fam(spark, sf_dir, 20)
-    done = Evaluation(spark, W.KIN, base, count_firings=False).run()
-    return stats.exact_firings(W.KIN, {**base, "kin": done.relations["kin"].facts()})
+    done = solve(spark, W.KIN, Atom("kin", (X, Y)), base, "fixpoint")
+    return stats.exact_firings(W.KIN, {**base, "kin": done.relations["kin"]})
 
 
 _add("firings_kin_free", _firings_kin, f"WITH RECURSIVE {_HOP.format(m=20)}, fam AS (SELECT DISTINCT src, dst FROM hop), {_KIN} SELECT 'r1' AS rule, count(*) AS firings FROM fam UNION ALL SELECT 'r2', count(*) FROM fam f JOIN r a ON a.x = f.src JOIN r b ON b.x = f.dst")
@@ -161,8 +210,8 @@ _add("firings_kin_free", _firings_kin, f"WITH RECURSIVE {_HOP.format(m=20)}, fam
 
 def _firings_points(spark: SparkSession, sf_dir: str) -> DataFrame:
     base = W.statements(spark, sf_dir, 10)
-    done = Evaluation(spark, W.POINTS_TO, base, count_firings=False).run()
-    return stats.exact_firings(W.POINTS_TO, {**base, "pt": done.relations["pt"].facts()})
+    done = solve(spark, W.POINTS_TO, Atom("pt", (X, Y)), base, "fixpoint")
+    return stats.exact_firings(W.POINTS_TO, {**base, "pt": done.relations["pt"]})
 
 
 _add("firings_points", _firings_points, f"""WITH RECURSIVE {_HOP.format(m=10)}, {_POINTS}
@@ -172,17 +221,22 @@ SELECT 'r3', count(*) FROM stmt s JOIN p a ON a.x = s.dst JOIN p b ON b.x = a.y
 SELECT 'r4', count(*) FROM stmt s JOIN p a ON a.x = s.src JOIN p b ON b.x = s.dst WHERE prio = '5-LOW'""")
 
 
-def _metrics(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Counts of every method on the running example, both free and sparse: order decides demands, so there is no SQL for it."""
-    base = W.fam(spark, sf_dir, 120)
-    rows = []
-    for method in METHODS:
-        m = solve(spark, W.KIN, Atom("kin", (X, Y)), base, method, count_firings=True).metrics
-        rows.append((method, m.all_firings, m.demands, m.space, m.waves))
-    return spark.createDataFrame(rows, "method string, firings long, demands long, space_units long, waves long")
+def _metrics(bound: bool):
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """Counts of every method on one job. Waves are deterministic, but order decides demands, so there is no SQL for it."""
+        base = W.fam(spark, sf_dir, 20)
+        first = W.busiest(base, "fam") if bound else X
+        rows = []
+        for method in METHODS:
+            m = solve(spark, W.KIN, Atom("kin", (first, Y)), base, method, count_firings=True).metrics
+            rows.append((method, m.all_firings, m.returns, m.inserts, m.demands, m.space, m.waves))
+        return spark.createDataFrame(rows, "method string, firings long, returns long, table_inserts long, demands long, space_units long, waves long")
+
+    return query
 
 
-_add("metrics_all_methods", _metrics)
+_add("metrics_all_methods", _metrics(False))
+_add("metrics_all_methods_bound", _metrics(True))
 
 
 def _patterns(kind: str):
@@ -207,7 +261,7 @@ for _kind, _gold in _GOLD.items():
     _add(f"patterns_{_kind}", _patterns(_kind), f"SELECT * FROM (VALUES {_values}) t(program, query, patterns)")
 
 _add("advisor_table", lambda s, d: stats.advise(s, W.KIN, Atom("kin", (1, Y)), W.fam(s, d, 20)))
-_add("program_sizes", lambda s, d: stats.program_table(s, W.POINTS_TO, Atom("pt", (1, Y))))
+_add("program_sizes", lambda s, d: stats.program_table(s, W.POINTS_TO, Atom("pt", (1, Y))), golds.values("program_sizes"))
 
 
 def _annotated(kind: str):
@@ -240,20 +294,49 @@ def _costs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "program string, query string, mode string, time string, space string")
 
 
-_add("cost_table", _costs)
+_add("cost_table", _costs, golds.values("cost_table"))
+
+
+def _sweep_methods(spark: SparkSession, program, pred: str, bases, methods, asked: Atom, split: bool) -> DataFrame:
+    rows = []
+    for base in bases:
+        for method in methods:
+            done = solve(spark, program, asked, base, method, count_firings=True, split=split)
+            m = done.metrics
+            rows.append((sum(df.count() for df in base.values()), method, done.answers.count(), m.all_firings, m.returns if method.startswith("tabled") else 0, m.inserts if method.startswith("tabled") else m.space))
+    return spark.createDataFrame(rows, "facts long, method string, answers long, firings long, returns long, space_units long")
+
+
+def _figure_kin(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Both arguments free on worst-case data: fan-out fixed, size growing. Times are firings (bottom-up) and returns (tabled)."""
+    bases = [{"fam": generators.worst_case(spark, groups, 2)} for groups in (2, 4, 8, 16)]
+    return _sweep_methods(spark, W.KIN, "kin", bases, ("demand_variant", "demand_subsuming", "tabled_variant", "tabled_subsuming"), Atom("kin", (X, Y)), False)
 
 
-def _worst_case(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Firings and space units of both demand methods on growing worst-case data, both arguments free."""
+def _figure_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """First argument bound on worst-case statements, without and with focus."""
+    bases = [generators.worst_statements(spark, groups, 3) for groups in (1, 2, 4, 8)]
+    return _sweep_methods(spark, W.POINTS_TO, "pt", bases, ("demand_subsuming", "demand_focus", "tabled_subsuming", "tabled_focus"), Atom("pt", (0, Y)), False)
+
+
+def _ratios(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Formula with measured sizes over counted firings and space, in thousandths, on worst-case data, both arguments free."""
     rows = []
-    for groups, fan in ((2, 2), (2, 4), (2, 8)):
-        for method in ("demand_variant", "demand_subsuming"):
-            done = solve(spark, W.KIN, Atom("kin", (X, Y)), {"fam": generators.worst_case(spark, groups, fan)}, method, count_firings=True)
-            rows.append((groups * fan * fan, method, done.metrics.all_firings, done.metrics.space, done.answers.count()))
-    return spark.createDataFrame(rows, "facts long, method string, firings long, space_units long, answers long")
+    for groups in (4, 8, 16):
+        base = {"fam": generators.worst_case(spark, groups, 2)}
+        for mode in ("variant", "subsuming"):
+            asked = Atom("kin", (X, Y))
+            done = solve(spark, W.KIN, asked, base, f"demand_{mode}", count_firings=True)
+            sizes = {**base, "kin": done.relations["kin"]}
+            time = stats.ratio(W.KIN, asked, sizes, done.metrics.all_firings, mode)
+            space = stats.ratio(W.KIN, asked, sizes, done.metrics.space, mode, "space")
+            rows.append((groups * 4, mode, round(1000 * time), round(1000 * space)))
+    return spark.createDataFrame(rows, "facts long, mode string, time_permille long, space_permille long")
 
 
-_add("sweep_worst_case", _worst_case)
+_add("figure_kin_free", _figure_kin, golds.values("figure_kin_free"))
+_add("figure_points_bound", _figure_points, golds.values("figure_points_bound"))
+_add("predicted_over_counted", _ratios, golds.values("predicted_over_counted"))
 
 
 def _criteria(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -263,8 +346,11 @@ def _criteria(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "criterion string, answers long")
 
 
-_add("criteria_compared", _criteria)
-_add("kin_early_completion_m60", lambda s, d: _pairs(solve(s, W.KIN, Atom("kin", (W.least_source(W.fam(s, d, 60), "fam"), Y)), W.fam(s, d, 60), "tabled_subsuming", early_completion=True).answers), _kin_sql(60, True))
+_add("criteria_compared", _criteria, golds.values("criteria_compared"))
+_add("kin_early_completion_m20", _kin("tabled_subsuming", 20, True, early_completion=True), _kin_sql(20, True))
+_add("kin_inlined_m20", _kin("tabled_subsuming", 20, True, table_all=False), _kin_sql(20, True))
+for _s in ("local", "batched"):
+    _add(f"kin_free_tabled_{_s}_m20", _kin("tabled_subsuming", 20, False, schedule=_s), _kin_sql(20, False))
 
 
 def _schedules(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -277,7 +363,7 @@ def _schedules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "program string, schedule string, patterns string")
 
 
-_add("patterns_schedules", _schedules)
+_add("patterns_schedules", _schedules, golds.values("patterns_schedules"))
 
 
 def _covered(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -288,13 +374,13 @@ def _covered(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "program string, rule long, hypothesis long")
 
 
-_add("covered_subqueries", _covered)
+_add("covered_subqueries", _covered, golds.values("covered_subqueries"))
 
 
 def _demand_calls(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Subqueries opened per method, one argument bound: order decides which, so there is no SQL for it."""
-    base = W.fam(spark, sf_dir, 120)
-    query = Atom("kin", (W.least_source(base, "fam"), Y))
+    base = W.fam(spark, sf_dir, 20)
+    query = Atom("kin", (W.busiest(base, "fam"), Y))
     rows = [(m, solve(spark, W.KIN, query, base, m).metrics.demands) for m in ("demand_variant", "demand_subsuming", "demand_focus")]
     return spark.createDataFrame(rows, "method string, demands long")
 
@@ -305,10 +391,10 @@ _add("demand_calls_kin", _demand_calls)
 def _merged(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Two queries folded into one by a rule: pairs, and the pairs that start where they end."""
     program, asked = merge_queries(W.KIN, [Atom("kin", (X, Y)), Atom("kin", (Y, Var("Z")))])
-    return solve(spark, program, asked, W.fam(spark, sf_dir, 60), "demand_subsuming").answers.toDF("x", "y", "z")
+    return solve(spark, program, asked, W.fam(spark, sf_dir, 20), "demand_subsuming").answers.toDF("x", "y", "z")
 
 
-_add("kin_merged_queries_m60", _merged, f"WITH RECURSIVE {_HOP.format(m=60)}, fam AS (SELECT DISTINCT src, dst FROM hop), {_KIN} SELECT a.x, a.y, b.y AS z FROM r a JOIN r b ON b.x = a.y")
+_add("kin_merged_queries_m20", _merged, f"WITH RECURSIVE {_HOP.format(m=20)}, fam AS (SELECT DISTINCT src, dst FROM hop), {_KIN} SELECT a.x, a.y, b.y AS z FROM r a JOIN r b ON b.x = a.y")
 
 def _sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = []
@@ -323,6 +409,27 @@ def _sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _add("sweep_sizes", _sweep, " UNION ALL ".join(f"SELECT {m} AS m, count(*) AS kin FROM ({_kin_sql(m, False)})" for m in (60, 40, 30, 20)))
+_add("udf_guard", lambda s, d: catalog.guard(table(s, d, "part").select("p_partkey", "p_name"), _digits_by_three, "p_partkey"), "SELECT p_partkey, p_name FROM part WHERE p_partkey % 3 = 0")
+
+
+def _udtf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Facts (part, letter of its name) from a table function over every part."""
+    catalog.letters_table(spark)
+    table(spark, sf_dir, "part").select("p_partkey", "p_name").createOrReplaceTempView("ruleflow_parts")
+    return spark.sql("SELECT f.id AS p_partkey, f.letter FROM ruleflow_parts, LATERAL letters_of(p_partkey, p_name) f")
+
+
+_add("udtf_facts", _udtf, "SELECT p_partkey, unnest(list_distinct(string_split(p_name, ''))) AS letter FROM part")
+
+
+def _bucketed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lines per order and customer from two tables bucketed alike, joined without an exchange."""
+    lines = catalog.save_bucketed(table(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("k")), "ruleflow_lines", ["k"], 16)
+    orders = catalog.save_bucketed(table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("k"), "o_custkey"), "ruleflow_orders", ["k"], 16)
+    return lines.join(orders.hint("merge"), "k").groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n"))
+
+
+_add("sink_bucketed", _bucketed, "SELECT o_custkey, count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1")
 _add("stat_size", lambda s, d: W.fam(s, d, 20)["fam"].agg(F.count(F.lit(1)).alias("size")), f"WITH {_HOP.format(m=20)} SELECT count(*) AS size FROM (SELECT DISTINCT src, dst FROM hop)")
 _add("stat_fanout", lambda s, d: stats.fanout(table(s, d, "lineitem"), ["l_partkey"], ["l_suppkey"]), "SELECT max(n) AS fanout FROM (SELECT count(DISTINCT l_partkey) AS n FROM lineitem GROUP BY l_suppkey)")
 _add("stat_domain", lambda s, d: stats.domain([table(s, d, "orders").select("o_custkey"), table(s, d, "customer").select("c_custkey")]), "SELECT count(*) AS domain FROM (SELECT o_custkey FROM orders UNION SELECT c_custkey FROM customer)")

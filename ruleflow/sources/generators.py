@@ -12,9 +12,8 @@ def worst_case(spark: SparkSession, groups: int, fan: int) -> DataFrame:
     return spark.range(groups * fan * fan).select((g * fan + F.floor(F.col("id") / fan) % fan).cast("long").alias("c0"), ((g + 1) * fan + F.col("id") % fan).cast("long").alias("c1"))
 
 
-def chain(spark: SparkSession, length: int) -> DataFrame:
-    return spark.range(length).select(F.col("id").alias("c0"), (F.col("id") + 1).alias("c1"))
-
-
-def ring(spark: SparkSession, length: int) -> DataFrame:
-    return spark.range(length).select(F.col("id").alias("c0"), ((F.col("id") + 1) % length).alias("c1"))
+def worst_statements(spark: SparkSession, groups: int, fan: int) -> dict[str, DataFrame]:
+    """The four kinds of statements over one set of groups * fan variables, each a bipartite cycle of layers with the same fan-out."""
+    wide = groups * fan
+    pairs = worst_case(spark, groups, fan).select("c0", (F.col("c1") % wide).alias("c1"))
+    return {kind: pairs for kind in ("address_of", "copy", "load", "store")}

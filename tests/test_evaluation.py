@@ -3,6 +3,8 @@
 import random
 
 import duckdb
+import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -22,7 +24,9 @@ X, Y = Var("X"), Var("Y")
 
 
 def frame(spark, rows, n=2):
-    return bind(spark.createDataFrame(list(rows), ", ".join(f"a{i} long" for i in range(n))))
+    """A table whose size the planner knows, so that it may be evaluated in one task."""
+    cells = list(rows)
+    return bind(spark.createDataFrame(pa.table({f"a{i}": pa.array([r[i] for r in cells], pa.int64()) for i in range(n)})))
 
 
 def rows(df):
@@ -34,9 +38,15 @@ def test_methods_give_exact_answers(spark, method):
     rng = random.Random(len(method))
     fam = {(rng.randint(1, 7), rng.randint(1, 7)) for _ in range(7)}
     want = R.matching(R.fixpoint(W.KIN, {"fam": fam})["kin"], Atom("kin", (min(fam)[0], Y)))
-    got = solve(spark, W.KIN, Atom("kin", (min(fam)[0], Y)), {"fam": frame(spark, fam)}, method, count_firings=True)
+    query, base = Atom("kin", (min(fam)[0], Y)), {"fam": frame(spark, fam)}
+    got = solve(spark, W.KIN, query, base, method, count_firings=True, engine="task")
     assert rows(got.answers) == want and got.answers.count() == len(want)
-    assert got.metrics.all_firings > 0 and got.metrics.space >= len(want)
+    assert got.metrics.all_firings > 0 and got.metrics.space >= len(want) and got.metrics.engine == "task"
+    if method in ("fixpoint", "demand_subsuming", "tabled_focus"):  # the distributed waves count the same
+        far = solve(spark, W.KIN, query, base, method, count_firings=True, engine="waves")
+        assert rows(far.answers) == want and far.metrics.engine == "waves"
+        assert {k: v for k, v in far.metrics.firings.items() if v} == {k: v for k, v in got.metrics.firings.items() if v}
+        assert (far.metrics.inferred, far.metrics.maps, far.metrics.waves, far.metrics.products) == (got.metrics.inferred, got.metrics.maps, got.metrics.waves, got.metrics.products)
 
 
 def test_points_to_and_order(spark):
@@ -126,11 +136,17 @@ def test_sql_recursion_is_limited(spark):
     edges = frame(spark, [(1, 2), (2, 3), (3, 4)])
     assert len(rows(sqlrec.native(spark, edges))) == 6
     assert rows(sqlrec.unrolled(spark, W.CLOSURE, {"edge": edges}, "reach", 3)) == rows(sqlrec.native(spark, edges))
-    assert len(rows(sqlrec.unrolled(spark, W.CLOSURE, {"edge": edges}, "reach", 2))) == 5
+    with pytest.raises(Exception, match="raise `depth`"):  # a third level has one more
+        rows(sqlrec.unrolled(spark, W.CLOSURE, {"edge": edges}, "reach", 2))
+    with pytest.raises(Exception, match="raise `levels`"):
+        rows(sqlrec.native(spark, edges, 2))
     chain = frame(spark, [(i, i + 1) for i in range(6)])  # a second recursive hypothesis sees the last level only
     assert rows(sqlrec.native_nonlinear(spark, chain)) < rows(sqlrec.native(spark, chain))
-    ring = frame(spark, [(1, 2), (2, 1)])  # ends at the level limit only
-    assert rows(sqlrec.native(spark, ring, 4)) == {(a, b) for a in (1, 2) for b in (1, 2)}
+    ring = frame(spark, [(1, 2), (2, 1)])  # ends at the level limit only, which is an error
+    with pytest.raises(Exception, match="raise `levels`"):
+        rows(sqlrec.native(spark, ring, 4))
+    family = frame(spark, [(1, 2), (2, 3)])  # the running example can be written down, but both references see one level, and bags grow without end on rings
+    assert rows(sqlrec.native_kin(spark, family)) == {(1, 2), (2, 3)}
 
 
 def test_joins(spark):
@@ -156,7 +172,149 @@ def test_sources_round_trip(spark, tmp_path):
         assert rows((reader.option("header", "true") if kind == "csv" else reader).load(path)) == rows(nation)
 
 
-LIGHT = ["kin_free_demand_subsuming_m20", "points_demand_subsuming_m10", "onto_unary_961", "onto_closure_sqlrec", "join_range", "join_asof", "agg_cube", "win_session", "win_sliding", "fn_map", "stat_fanout", "patterns_variant", "firings_points"]
+def test_one_task_hands_over_at_its_bounds(spark, monkeypatch):
+    from ruleflow.operators import onetask
+
+    chain = {"edge": bind(spark.range(40).select(F.col("id").alias("a"), (F.col("id") + 1).alias("b")))}
+    assert onetask.reads_little(chain) and not onetask.reads_little({"edge": spark.createDataFrame([(1, 2)], "a long, b long")})
+    whole = solve(spark, W.CLOSURE, Atom("reach", (X, Y)), chain, "fixpoint")
+    assert whole.metrics.engine == "task" and whole.answers.count() == 820
+    typed = {"edge": bind(spark.range(3).select(F.col("id").cast("double").alias("a"), (F.col("id") + 1).cast("double").alias("b")))}
+    far = solve(spark, W.CLOSURE, Atom("reach", (X, Y)), typed, "fixpoint")
+    assert far.metrics.engine == "waves" and far.answers.count() == 6
+    with pytest.raises(RuleError):
+        solve(spark, W.CLOSURE, Atom("reach", (X, Y)), typed, "fixpoint", engine="task")
+    program, base = W.CLOSURE, {"edge": [np.arange(40), np.arange(40) + 1]}
+    code = {"#": range(41)}
+    for name, most in (("MOST_STORED", 100), ("MOST_ROWS", 100)):
+        with monkeypatch.context() as m:
+            m.setattr(onetask, name, most)
+            with pytest.raises(onetask.TooLarge):
+                onetask.TaskEvaluation(program, base, code, "demand_first").run()
+    with monkeypatch.context() as m:
+        m.setattr(onetask, "BLOCK", 7)  # joins in many blocks
+        assert onetask.TaskEvaluation(program, base, code, "demand_first").run().relations["reach"].rows == 820
+
+
+def test_negated_rules_go_by_strata(spark):
+    program, _ = parse("p(X) <- n(X), not q(X). q(X) <- e(X). r(X) <- n(X), not p(X).")
+    base = {"n": frame(spark, [(1,), (2,), (3,)], 1), "e": frame(spark, [(1,)], 1)}
+    for engine in ("task", "waves"):
+        assert rows(solve(spark, program, Atom("p", (X,)), base, "fixpoint", engine=engine).answers) == {(2,), (3,)}
+        assert rows(solve(spark, program, Atom("r", (X,)), base, "fixpoint", engine=engine).answers) == {(1,)}
+    with pytest.raises(RuleError):
+        solve(spark, program, Atom("p", (X,)), base)
+    with pytest.raises(RuleError):
+        Evaluation(spark, program, base)
+    with pytest.raises(RuleError):
+        solve(spark, parse("p(X) <- n(X), not q(X). q(X) <- n(X), not p(X).")[0], Atom("p", (X,)), base, "fixpoint")
+
+
+def test_stream_survives_failed_waves_and_restarts(spark, tmp_path, monkeypatch):
+    state, edges = str(tmp_path / "state"), "a long, b long"
+    live = StreamingFixpoint(spark, W.CLOSURE, "edge", edges, state=state)
+    live.batch(spark.createDataFrame([(1, 2), (2, 3)], edges))
+    late = spark.createDataFrame([(3, 4)], edges)
+    store = Evaluation._store
+
+    def fail(self, found, wave):
+        raise OSError("lost")
+
+    monkeypatch.setattr(Evaluation, "_store", fail)
+    with pytest.raises(OSError):
+        live.batch(late)
+    monkeypatch.setattr(Evaluation, "_store", store)
+    want = {(a, b) for a in (1, 2, 3) for b in (2, 3, 4) if a < b}
+    again = StreamingFixpoint(spark, W.CLOSURE, "edge", edges, state=state)  # a new driver goes on where the last step ended
+    assert rows(again.facts("reach")) == want
+    live.batch(late)  # the same object, the batch delivered a second time
+    assert rows(live.facts("reach")) == want and live.facts("reach").count() == 6
+    third = StreamingFixpoint(spark, W.CLOSURE, "edge", edges, state=state)
+    third.batch(spark.createDataFrame([(4, 5)], edges))
+    assert rows(third.facts("reach")) == want | {(a, 5) for a in range(1, 5)}
+
+
+def test_large_relations_are_not_shuffled_for_few_rows(spark, monkeypatch):
+    from ruleflow.operators import fixpoint
+
+    monkeypatch.setattr(fixpoint, "LARGE_GENERATION", 1)
+    e = Evaluation(spark, W.CLOSURE, {"edge": frame(spark, [(1, 2), (2, 3), (3, 4)])}, count_firings=False).run()
+    assert rows(e.relations["reach"].facts()) == {(a, b) for a in (1, 2, 3) for b in (2, 3, 4) if a < b}
+    new = spark.createDataFrame([(1, 2), (9, 9)], "c0 long, c1 long")
+    found = e._unknown("reach", new)
+    assert rows(found) == {(9, 9)}
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and "hashpartitioning" not in plan
+
+
+def test_source_errors_are_raised(spark):
+    from pyspark.sql import Observation
+    from py4j.protocol import Py4JError
+
+    class Broken(Observation):
+        @property
+        def get(self):
+            raise Py4JError("connection lost")
+
+    with pytest.raises(Py4JError):
+        relations.observed(Broken())
+    kept = relations.Relation(spark, "p", [T.LongType()])
+    (n, folder) = relations.write_wave(spark, {"p": spark.range(5).toDF("c0").where("c0 < 0")}, {"p": kept})["p"]
+    assert n == 0
+
+
+def test_rules_as_data_and_inlining(spark):
+    from ruleflow.plans.normal import inline
+    from ruleflow.plans.shapes import as_data
+
+    program, _ = parse("a(X, Y) <- e(X, Y). b(X, Y) <- f(X, Y). a(X, Z) <- a(X, Y), b(Y, Z). b(X, Z) <- b(X, Y), a(Y, Z). e(1, 2). f(2, 3). e(3, 1).")
+    want = R.fixpoint(program, {})
+    shaped = as_data(program)
+    base = {p: bind(spark.createDataFrame(r, ", ".join(f"p{i} string" for i in range(len(r[0]))))) for p, r in shaped.tables.items()}
+    assert sorted(map(len, shaped.tables.values())) == [2, 2]
+    got = rows(solve(spark, shaped.program, Atom("holds2", (Var("P"), X, Y)), base, "fixpoint", engine="task").answers)
+    assert {r[1:] for r in got if r[0] == "a"} == want["a"] and {r[1:] for r in got if r[0] == "b"} == want["b"]
+    nested, _ = parse("top(X, Z) <- mid(X, Y), mid(Y, Z). mid(X, Y) <- low(X, Y). mid(X, 7) <- low(X, X). low(X, Y) <- e(Y, X).")
+    flat = inline(nested, {"top"})
+    base = {"e": {(1, 2), (2, 2), (3, 2), (2, 1), (7, 7)}}
+    assert flat.derived == {"top"} and R.fixpoint(flat, base)["top"] == R.fixpoint(nested, base)["top"]
+
+
+def test_views_explanations_and_guards(spark):
+    from ruleflow.operators import catalog
+
+    base = {"fam": frame(spark, [(1, 2), (2, 3)])}
+    done = solve(spark, W.KIN, Atom("kin", (X, Y)), base, "fixpoint", engine="task")
+    assert catalog.register(done.relations, "out_") == ["out_kin"] and spark.table("out_kin").count() == 2
+    text = catalog.explain(spark, W.KIN, Atom("kin", (1, Y)), base)
+    assert "kin^bf" in text and "Physical Plan" in text and "d_kin_bf" in text
+    odd = catalog.guard(spark.range(5).toDF("n"), lambda n: n % 2 == 1, "n")
+    assert rows(odd) == {(1,), (3,)}
+    twice = catalog.facts_by(spark.range(2).toDF("n"), lambda p: p.loc[p.index.repeat(2)].assign(m=7), "n long, m long")
+    assert twice.count() == 4
+
+
+def test_rate_source(spark):
+    from ruleflow.streaming.incremental import rate_pairs
+
+    stream = rate_pairs(spark)
+    assert stream.isStreaming and [f.name for f in stream.schema] == ["a", "b"]
+
+
+def test_growth_on_worst_case_data(spark):
+    """Variant methods grow with the square of the relation, subsuming ones in proportion; focus lowers the returns of points-to."""
+    from ruleflow.golds import GOLD
+
+    of = {(m, facts): (firings, returns, space) for facts, m, _, firings, returns, space in GOLD["figure_kin_free"][1]}
+    for way in ("demand", "tabled"):
+        assert of[f"{way}_variant", 64][0] > 3 * of[f"{way}_variant", 32][0] and of[f"{way}_subsuming", 64][0] < 2.2 * of[f"{way}_subsuming", 32][0]
+        assert of[f"{way}_subsuming", 64][2] < of[f"{way}_variant", 64][2]
+    assert of["tabled_subsuming", 64][2] < of["demand_subsuming", 64][2]
+    points = {(m, facts): returns for facts, m, _, _, returns, _ in GOLD["figure_points_bound"][1]}
+    assert points["tabled_focus", 288] < points["tabled_subsuming", 288]
+
+
+LIGHT = ["kin_free_demand_subsuming_m20", "points_demand_subsuming_m10", "onto_rules_961_demand_subsuming", "onto_closure_sqlrec", "join_range", "join_asof", "agg_cube", "win_session", "win_sliding", "fn_map", "stat_fanout", "patterns_variant", "firings_points"]
 
 
 @pytest.mark.parametrize("name", LIGHT)
@@ -201,7 +359,7 @@ def test_methods_share_one_job():
 def test_tree_and_closure_read_whole_tables(spark, monkeypatch, name, relation, n):
     from ruleflow import queries
 
-    def stop(spark, program, query, base, method):
+    def stop(spark, program, query, base, method, **how):
         raise StopIteration(base[relation].count())
 
     monkeypatch.setattr(queries, "solve", stop)
