@@ -10,7 +10,8 @@ soft labels and scores every candidate as a DataFrame expression. Strictly valid
 stay; the classifier only adds.
 
 Defined cases: null and empty texts have no spans; positions are in code points, ends exclusive;
-repeated rows get equal spans; a corpus without candidates fits the prior and adds nothing; the
+repeated rows get equal spans; a text of any length costs work in proportion to it, but for running sums
+over blocks of BLOCK matches; a corpus without candidates fits the prior and adds nothing; the
 names of other columns don't matter.
 """
 
@@ -59,6 +60,8 @@ AGAINST = r"(?i)(isbn|issn|version|page|chapter|serial|order no|invoice|doi|comm
 LABELERS = ("pattern", "gazetteer", "context", "boundary", "shape")
 #: Characters of context before a span; classifier probability from which a span is added.
 CONTEXT_CHARS, THRESHOLD = 24, 0.5
+#: Code points of a piece of a long text; matches in a block of running sums; a column no table has.
+CHUNK, BLOCK, FOUND = 4096, 256, "__pii_found"
 
 
 def _digits(match: Column) -> Column:
@@ -81,21 +84,37 @@ def _valid(kind: str, match: Column) -> Column:
     return F.lit(True)
 
 
+def chunked(text: Column) -> Column:
+    """The text in pieces of CHUNK code points, so that reading a few characters anywhere costs one piece and not all that lies before."""
+    return F.when(F.length(text) <= CHUNK, F.array(text)).otherwise(F.regexp_extract_all(text, F.lit(f"(?s).{{1,{CHUNK}}}"), F.lit(0)))
+
+
+def _piece(chunks: Column, start: Column, end: Column) -> Column:
+    """Code points start to end (exclusive)."""
+    first = F.floor(start / CHUNK).cast("int")
+    near = F.slice(chunks, first + 1, F.floor(end / CHUNK).cast("int") - first + 1)
+    return F.substring(F.array_join(near, ""), start - first * CHUNK + 1, end - start)
+
+
 def _matches(text: Column, pattern: str, gate: str) -> Column:
-    """start, end, match of each match, leftmost first: the lengths of what lies between matches give positions."""
+    """start, end, match of each match, leftmost first: the lengths of what lies between matches, added up, give positions."""
     kind = "array<struct<start:int,end:int,match:string>>"
 
     def located(found: Column, between: Column) -> Column:
-        lengths = F.zip_with(F.slice(between, F.lit(1), F.size(found)), found, lambda g, m: F.struct(F.length(g).alias("g"), F.length(m).alias("m")))
-        begin = F.struct(F.lit(0).alias("at"), F.array().cast(kind).alias("out"))
+        def ends(steps: Column) -> Column:
+            def at(sums: Column, i: Column) -> Column:
+                """The end of match i: whole blocks before its own, then the block's matches up to it."""
+                k = F.floor(i / BLOCK).cast("int")
+                own = F.aggregate(F.slice(steps, k * BLOCK + 1, i - k * BLOCK + 1), F.lit(0), lambda a, x: a + x)
+                return own + F.aggregate(F.slice(sums, F.lit(1), k), F.lit(0), lambda a, x: a + x)
 
-        def put(acc: Column, x: Column) -> Column:
-            start = acc["at"] + x["g"]
-            return F.struct((start + x["m"]).alias("at"), F.concat(acc["out"], F.array(F.struct(start.alias("start"), (start + x["m"]).alias("end"), F.substring(text, start + 1, x["m"]).alias("match")))).cast(kind).alias("out"))
+            blocks = F.transform(F.sequence(F.lit(0), F.floor((F.size(steps) - 1) / BLOCK).cast("int")), lambda k: F.aggregate(F.slice(steps, k * BLOCK + 1, F.lit(BLOCK)), F.lit(0), lambda a, x: a + x))
+            return let(blocks, lambda sums: F.transform(steps, lambda _, i: at(sums, i)))
 
-        return F.aggregate(lengths, begin, put, lambda acc: acc["out"])
+        steps = F.zip_with(F.slice(between, F.lit(1), F.size(found)), found, lambda g, m: F.length(g) + F.length(m))
+        return F.zip_with(let(steps, ends), found, lambda e, m: F.struct((e - F.length(m)).alias("start"), e.alias("end"), m.alias("match")))
 
-    found = let(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), lambda f: let(F.split(text, pattern, -1), lambda b: located(f, b)))
+    found = let(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), lambda f: F.when(F.size(f) > 0, let(F.split(text, pattern, -1), lambda b: located(f, b))).otherwise(F.array().cast(kind)))
     return F.when(text.rlike(gate), found).otherwise(F.array().cast(kind))
 
 
@@ -103,10 +122,10 @@ def _vote(positive: Column, negative: Column) -> Column:
     return F.when(positive, F.lit(1)).when(negative, F.lit(-1)).otherwise(F.lit(0))
 
 
-def _candidate(text: Column, kind: str, x: Column, valid: Column, strict: bool) -> Column:
+def _candidate(chunks: Column, kind: str, x: Column, valid: Column, strict: bool) -> Column:
     match = x["match"]
-    before = F.substring(text, F.greatest(x["start"] - CONTEXT_CHARS + 1, F.lit(1)), F.least(x["start"], F.lit(CONTEXT_CHARS)))
-    sides = F.concat(F.substring(text, x["start"], F.when(x["start"] > 0, 1).otherwise(0)), F.lit(" "), F.substring(text, x["end"] + 1, F.lit(1)))
+    before = _piece(chunks, F.greatest(x["start"] - CONTEXT_CHARS, F.lit(0)), x["start"])
+    sides = F.concat(_piece(chunks, F.greatest(x["start"] - 1, F.lit(0)), x["start"]), F.lit(" "), _piece(chunks, x["end"], x["end"] + 1))
     shape = {
         "email": F.length(match) >= 6,
         "ip": ~match.rlike(r"(^|\.)0[0-9]"),
@@ -126,27 +145,46 @@ def _candidate(text: Column, kind: str, x: Column, valid: Column, strict: bool)
     return F.struct(F.lit(KINDS.index(kind)).alias("kind"), x["start"].alias("start"), x["end"].alias("end"), valid.alias("base"), F.array(*votes).alias("votes"))
 
 
-def _judged(text: Column, kind: str, pattern: str, gate: str, strict: bool) -> Column:
+def _judged(text: Column, chunks: Column, kind: str, pattern: str, gate: str, strict: bool) -> Column:
     """The candidates of one pattern."""
     valid = (lambda x: _valid(kind, x["match"])) if strict else (lambda x: F.lit(False))
-    return F.transform(_matches(text, pattern, gate), lambda x: let(valid(x), lambda v: _candidate(text, kind, x, v, strict)))
+    return F.transform(_matches(text, pattern, gate), lambda x: let(valid(x), lambda v: _candidate(chunks, kind, x, v, strict)))
+
+
+def _apart(loose: Column, base: Column) -> Column:
+    """The loose candidates that overlap no base span, by two sweeps over both in order of place: one meets the base spans that begin no later, one the others."""
+
+    def sweep(kept: Column, forward: bool) -> Column:
+        place = (lambda x: x["start"]) if forward else (lambda x: -x["start"])
+        mark = lambda rank: lambda x: F.struct(place(x).alias("place"), F.lit(rank).alias("rank"), x.alias("c"))
+        both = F.sort_array(F.concat(F.transform(base, mark(0)), F.transform(kept, mark(1))))
+        begin = F.struct(F.lit(-(1 << 30)).alias("reach"), F.slice(kept, F.lit(1), F.lit(0)).alias("out"))
+
+        def put(acc: Column, x: Column) -> Column:
+            near = F.when(x["rank"] == 0, F.greatest(acc["reach"], x["c"]["end"]) if forward else -x["c"]["start"]).otherwise(acc["reach"])
+            meets = acc["reach"] > x["c"]["start"] if forward else -acc["reach"] < x["c"]["end"]
+            return F.struct(near.alias("reach"), F.when((x["rank"] == 0) | meets, acc["out"]).otherwise(F.concat(acc["out"], F.array(x["c"]))).alias("out"))
+
+        return F.aggregate(both, begin, put, lambda acc: acc["out"])
+
+    return F.when((F.size(loose) == 0) | (F.size(base) == 0), loose).otherwise(let(sweep(loose, True), lambda k: sweep(k, False)))
 
 
 def candidates(text: Column) -> Column:
     """Array of kind, start, end, base (strictly valid), votes. Looser spans never overlap a strictly valid one, nor an earlier looser one of their kind."""
 
-    def of(t: Column) -> Column:
-        strict = F.concat(*[_judged(t, k, STRICT[k], GATES[k], True) for k in STRICT])
-        loose = F.concat(*[_judged(t, k, pattern, gate, False) for k, pattern, gate in LOOSE])
+    def of(t: Column, chunks: Column) -> Column:
+        strict = F.concat(*[_judged(t, chunks, k, STRICT[k], GATES[k], True) for k in STRICT])
+        loose = F.concat(*[_judged(t, chunks, k, pattern, gate, False) for k, pattern, gate in LOOSE])
 
         def merged(s: Column, rest: Column) -> Column:
             base = F.filter(s, lambda x: x["base"])
             plausible = F.filter(s, lambda x: ~x["base"] & (x["kind"] == KINDS.index("card")) & (x["end"] - x["start"]).between(13, 37))
-            return let(base, lambda b: F.concat(b, F.filter(F.concat(plausible, rest), lambda c: ~F.exists(b, lambda x: (x["start"] < c["end"]) & (c["start"] < x["end"])))))
+            return let(base, lambda b: let(F.concat(plausible, rest), lambda c: F.concat(b, _apart(c, b))))
 
         return let(strict, lambda s: let(loose, lambda r: merged(s, r)))
 
-    return let(F.coalesce(text, F.lit("")), of)
+    return let(F.coalesce(text, F.lit("")), lambda t: let(chunked(t), lambda chunks: of(t, chunks)))
 
 
 def fit(patterns: list[tuple[int, tuple[int, ...], int]], rounds: int = 40) -> dict:
@@ -218,21 +256,30 @@ def detect(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> D
 
 def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs, all columns, with each span of the text replaced by its kind in brackets; overlapping spans become one."""
-    model = fit(counted_votes(docs.select(candidates(F.col(text_col)).alias("found"))))
+    held = stage(docs.withColumn(FOUND, candidates(F.col(text_col))))  # found once: the votes are counted and the texts cleaned from what is stored
+    model = fit(counted_votes(held.select(F.col(FOUND).alias("found"))))
     label = lambda k: F.get(F.array(*[F.lit(f"[{x.upper()}]") for x in KINDS]), k)
 
-    def clean(t: Column) -> Column:
-        ordered = F.sort_array(F.transform(accepted(candidates(t), model["weights"]), lambda s: F.struct(s["start"], s["end"], s["kind"])))
+    def joined(t: Column, chunks: Column, spans: Column) -> Column:
+        """Spans in order of place; each one that begins before an earlier one's end only lengthens it."""
+        begin = F.struct(F.lit(0).alias("at"), F.slice(F.transform(spans, lambda s: F.struct(s["start"].alias("start"), s["start"].alias("from"), s["kind"].alias("kind"))), F.lit(1), F.lit(0)).alias("out"))
 
         def put(acc: Column, s: Column) -> Column:
-            gap = F.when(s["start"] >= acc["at"], F.concat(F.substring(t, acc["at"] + 1, s["start"] - acc["at"]), label(s["kind"]))).otherwise("")
-            return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.concat(acc["out"], gap).alias("out"))
+            new = F.struct(s["start"].alias("start"), acc["at"].alias("from"), s["kind"].alias("kind"))
+            return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.when(s["start"] >= acc["at"], F.concat(acc["out"], F.array(new))).otherwise(acc["out"]).alias("out"))
+
+        def text_of(acc: Column) -> Column:
+            parts = F.transform(acc["out"], lambda x: F.concat(_piece(chunks, x["from"], x["start"]), label(x["kind"])))
+            return F.concat(F.array_join(parts, ""), _piece(chunks, acc["at"], F.length(t)))
+
+        return let(F.aggregate(spans, begin, put), text_of)
 
-        begin = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-        joined = F.aggregate(ordered, begin, put, lambda acc: F.concat(acc["out"], F.substring(t, acc["at"] + 1, F.length(t))))
-        return F.when(F.size(ordered) > 0, joined)
+    def clean(t: Column, found: Column) -> Column:
+        ordered = F.sort_array(F.transform(accepted(found, model["weights"]), lambda s: F.struct(s["start"], s["end"], s["kind"])))
+        return let(ordered, lambda o: F.when(F.size(o) > 0, let(chunked(t), lambda chunks: joined(t, chunks, o))))
 
-    return docs.withColumn(text_col, F.coalesce(let(F.coalesce(F.col(text_col), F.lit("")), clean), F.col(text_col)))
+    cleaned = F.when(F.size(F.col(FOUND)) > 0, clean(F.col(text_col), F.col(FOUND)))
+    return held.withColumn(text_col, F.coalesce(cleaned, F.col(text_col))).select(*docs.columns)
 
 
 def _listed(spans: Column) -> Column:
