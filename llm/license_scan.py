@@ -8,11 +8,13 @@ and white space don't count.
 
 Documents are split into words and hashed in columns. Phrases of the base list are found by
 comparing hashes of neighbouring words. Automata run only from words that can begin a template, in
-documents that hold the template's rarest mandatory words; that test loses nothing, because an
+documents that hold the template's three longest mandatory words; that test loses nothing, because an
 accepted text contains every mandatory word.
 
 Defined cases: null and empty texts have no words, no labels and score 0; places of overlapping
-phrases all count; repeated rows get equal results; templates without mandatory words are refused.
+phrases all count; of several runs from one word the shortest accepted counts; repeated rows get equal
+results; a very long text is scanned in one piece of columns, with memory in proportion to it; only the id
+and the text are read, so other columns may have any name; templates without mandatory words are refused.
 """
 
 from __future__ import annotations
@@ -26,39 +28,74 @@ from pyspark.sql import DataFrame, SparkSession
 from . import textkernel
 from .spark_util import documents, keyed, map_batches
 
-# Phrases of the base scan, and license templates from the licenses' public wording.
+# Phrases of the base scan; licence texts and notices from the licences' public wording, in lower case without punctuation, with holders,
+# years, titles and numbering as replaceable or optional regions; the wordings that refer to a licence by name.
 PHRASES = [("gnu general public license", "gpl"), ("apache license", "apache"), ("cc by", "cc-by"), ("mit license", "mit")]
+_AS_IS = (
+    "the software is provided as is without warranty of any kind express or implied including but not limited to the warranties of merchantability fitness for a particular purpose and noninfringement "
+    "in no event shall the {{6}} be liable for any claim damages or other liability whether in an action of contract tort or otherwise arising from out of or in connection with the software or the use or other dealings in the software"
+)
+_BSD = (
+    "[[copyright {{12}}]] [[all rights reserved]] redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met "
+    "[[1]] [[a]] redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer "
+    "[[2]] [[b]] redistributions in binary form must reproduce the above copyright notice this list of conditions and the following disclaimer in the documentation and or other materials provided with the distribution"
+)
+_BSD_NAMES = "[[3]] [[c]] neither the name of {{12}} nor the names of [[its]] [[other]] contributors may be used to endorse or promote products derived from this software without specific prior written permission"
+_BSD_END = (
+    "this software is provided by {{8}} as is and any express or implied warranties including but not limited to the implied warranties of merchantability and fitness for a particular purpose are disclaimed "
+    "in no event shall {{10}} be liable for any direct indirect incidental special exemplary or consequential damages including but not limited to procurement of substitute goods or services loss of use data or profits or business interruption "
+    "however caused and on any theory of liability whether in contract strict liability or tort including negligence or otherwise arising in any way out of the use of this software even if advised of the possibility of such damage"
+)
+_ISC_END = (
+    "the software is provided as is and {{6}} all warranties with regard to this software including all implied warranties of merchantability and fitness in no event shall {{6}} be liable for any special direct indirect or consequential damages "
+    "or any damages whatsoever resulting from loss of use data or profits whether in an action of contract negligence or other tortious action arising out of or in connection with the use or performance of this software"
+)
+_FREE = "is free software you can redistribute it and or modify it under the terms of the gnu {family} public license as published by the free software foundation {version}"
+_VERSIONS = {"2.0-only": "version 2 [[of the license]] only", "2.0-or-later": "either version 2 of the license or at your option any later version", "3.0-only": "version 3 [[of the license]] only", "3.0-or-later": "either version 3 of the license or at your option any later version"}
 TEMPLATES = [
-    ("mit", "[[released under]] the mit license"),
-    ("mit", "licensed under the mit license"),
     (
         "mit",
-        "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software "
+        "[[the]] [[mit license]] [[copyright {{12}}]] permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software "
         "to deal in the software without restriction including without limitation the rights to use copy modify merge publish distribute sublicense "
         "and or sell copies of the software and to permit persons to whom the software is furnished to do so subject to the following conditions "
-        "the above copyright notice and this permission notice [[including the next paragraph]] shall be included in all copies or substantial portions of the software",
+        "the above copyright notice and this permission notice [[including the next paragraph]] shall be included in all copies or substantial portions of the software " + _AS_IS,
     ),
-    ("isc", "permission to use copy modify and [[or]] distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies"),
+    ("isc", "[[isc license]] [[copyright {{12}}]] permission to use copy modify and [[or]] distribute this software for any purpose with or without fee is hereby granted provided that the above copyright notice and this permission notice appear in all copies " + _ISC_END),
+    ("0bsd", "[[copyright {{12}}]] permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted " + _ISC_END),
+    ("bsd-2-clause", f"{_BSD} {_BSD_END}"),
+    ("bsd-3-clause", f"{_BSD} {_BSD_NAMES} {_BSD_END}"),
     (
-        "bsd",
-        "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met "
-        "[[1]] redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer "
-        "[[2]] redistributions in binary form must reproduce the above copyright notice this list of conditions and the following disclaimer in the documentation and or other materials provided with the distribution",
+        "zlib",
+        "[[copyright {{12}}]] this software is provided as is without any express or implied warranty in no event will the authors be held liable for any damages arising from the use of this software "
+        "permission is granted to anyone to use this software for any purpose including commercial applications and to alter it and redistribute it freely subject to the following restrictions "
+        "[[1]] the origin of this software must not be misrepresented you must not claim that you wrote the original software if you use this software in a product an acknowledgment in the product documentation would be appreciated but is not required "
+        "[[2]] altered source versions must be plainly marked as such and must not be misrepresented as being the original software [[3]] this notice may not be removed or altered from any source distribution",
     ),
-    ("bsd-3-clause", "neither the name of {{12}} nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission"),
-    ("apache-2.0", "licensed under the apache license version 2 0"),
-    ("apache-2.0", "you may not use this file except in compliance with the license you may obtain a copy of the license at http www apache org licenses license 2 0"),
-    ("gpl-3.0", "licensed under the [[terms of the]] gnu general public license [[as published by the free software foundation]] [[either]] version 3"),
-    ("gpl-2.0", "licensed under the [[terms of the]] gnu general public license [[as published by the free software foundation]] [[either]] version 2"),
-    ("gpl-2.0-or-later", "under the terms of the gnu general public license as published by the free software foundation either version 2 of the license or at your option any later version"),
-    ("gpl-3.0-or-later", "under the terms of the gnu general public license as published by the free software foundation either version 3 of the license or at your option any later version"),
-    ("mpl-2.0", "this source code form is subject to the terms of the mozilla public license v 2 0"),
-    ("cc-by-4.0", "licensed under [[a]] [[creative commons]] [[attribution]] cc by 4 0"),
-    ("cc-by-4.0", "licensed under a creative commons attribution 4 0 international license"),
-    ("cc-by-sa-4.0", "licensed under [[a]] [[creative commons]] cc by sa 4 0"),
-    ("cc-by-nc-4.0", "licensed under [[a]] [[creative commons]] cc by nc 4 0"),
+    (
+        "unlicense",
+        "this is free and unencumbered software released into the public domain anyone is free to copy modify publish use compile sell or distribute this software either in source code form or as a compiled binary for any purpose commercial or non commercial and by any means",
+    ),
+    (
+        "apache-2.0",
+        "[[copyright {{12}}]] licensed under the apache license version 2 0 the license you may not use this file except in compliance with the license you may obtain a copy of the license at {{1}} www apache org licenses license 2 0 "
+        "unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind either express or implied "
+        "see the license for the specific language governing permissions and limitations under the license",
+    ),
+    ("mpl-2.0", "this source code form is subject to the terms of the mozilla public license v 2 0 if a copy of the mpl was not distributed with this file you can obtain one at {{1}} mozilla org mpl 2 0"),
+    *[(f"{short}-{v}", _FREE.format(family=family, version=words)) for short, family in (("gpl", "general"), ("lgpl", "lesser general"), ("agpl", "affero general")) for v, words in _VERSIONS.items()],
+    ("cc-by-4.0", "this work is licensed under [[a]] [[the]] creative commons attribution 4 0 international license"),
+    ("cc-by-sa-4.0", "this work is licensed under [[a]] [[the]] creative commons attribution share alike 4 0 international license"),
+    ("cc-by-nc-4.0", "this work is licensed under [[a]] [[the]] creative commons attribution non commercial 4 0 international license"),
+    ("cc0-1.0", "to the extent possible under law {{12}} waived all copyright and related or neighboring rights to"),
+    # by name
+    ("mit", "[[licensed]] [[released]] under the [[terms of the]] mit license"),
+    ("apache-2.0", "[[licensed]] [[released]] under the [[terms of the]] apache license version 2 0"),
+    ("gpl-2.0", "[[licensed]] [[released]] under the [[terms of the]] gnu general public license [[as published by the free software foundation]] [[either]] version 2"),
+    ("gpl-3.0", "[[licensed]] [[released]] under the [[terms of the]] gnu general public license [[as published by the free software foundation]] [[either]] version 3"),
+    ("cc-by-4.0", "[[licensed]] [[released]] under [[a]] [[the]] [[creative commons]] [[attribution]] cc by 4 0"),
+    ("cc-by-sa-4.0", "[[licensed]] [[released]] under [[a]] [[the]] [[creative commons]] [[attribution share alike]] cc by sa 4 0"),
+    ("cc-by-nc-4.0", "[[licensed]] [[released]] under [[a]] [[the]] [[creative commons]] [[attribution non commercial]] cc by nc 4 0"),
     ("cc0-1.0", "cc0 1 0 universal"),
-    ("unlicense", "this is free and unencumbered software released into the public domain"),
 ]
 
 _WORD_BYTES = np.zeros(256, dtype=bool)
