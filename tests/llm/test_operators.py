@@ -380,6 +380,45 @@ def test_op7_finds_originals_of_other_conversations(spark):
     assert got[5, 0] == (None, None) and got[6, 1] == (None, None) and len(got) == len(rows)
 
 
+def test_op7_equals_sql_on_answers_that_quote(spark):
+    import duckdb
+
+    source = "/root/testdata/sf0.001"
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW conversations AS SELECT * FROM '{source}/conversations.parquet'")
+    got = quotation.op7_quotation_linking(spark, source)
+    want = con.sql(quotation.ORACLE_SQL)
+    order = sorted(got.columns)
+    rows = got.collect()
+    assert sorted(repr(tuple(r[c] for c in order)) for r in rows) == sorted(map(repr, want.select(*order).fetchall()))
+    linked = [r for r in rows if r["reply_turn"] is not None]
+    assert len(linked) > len(rows) / 3 and max(r["depth"] for r in rows) >= 2 and max(r["max_level"] for r in rows) == 2
+    blocks = quotation.assembled(got).collect()
+    assert sum(len(b["messages"]) for b in blocks) == len({(r["conv_id"], r["turn"], r["role"], r["clean_text"]) for r in rows})
+
+
+def test_op7_passages_and_short_lines(spark):
+    schema = "conv_id long, turn long, role string, text string, `p` string"
+    rows = [
+        (1, 0, "a", "The first line of a longer passage\nthat is broken here.\n\nyes", "x"), (1, 1, "b", "> The first line of a\n> longer passage that is\n> broken here.\nI see", "x"),
+        (1, 2, "a", "> yes\nfine", "x"), (2, 5, "c", "> yes\nother conversation", "x"), (2, 6, "c", "> > yes\n> fine\n\nso", "x"), (None, 7, "c", "> yes", "x"), (3, 0, "c", "", None), (3, 1, "c", None, None),
+    ]
+    got = {(r["conv_id"], r["turn"]): r for r in quotation.conversations(spark.createDataFrame(rows, schema)).collect()}
+    assert (got[1, 1]["reply_conv"], got[1, 1]["reply_turn"]) == (1, 0) and got[1, 1]["clean_text"] == "I see"  # rewrapped
+    assert (got[1, 2]["reply_conv"], got[1, 2]["reply_turn"]) == (1, 0) and got[2, 5]["reply_conv"] is None and got[2, 6]["reply_conv"] is None  # short: in its own conversation only
+    assert got[3, 0]["clean_text"] == "" and got[3, 1]["clean_text"] is None and len(got) == len(rows)
+
+
+def test_op5_many_matches_in_one_text(spark):
+    text = "".join(f"write to user{i}@mail.example.com or see sk_live_{i:06d}ABCDEFabcdef0123456789, " for i in range(3000))
+    frame = spark.createDataFrame([(1, text), (2, None), (3, "")], "doc_id long, text string")
+    spans = {r["doc_id"]: r["spans"] for r in pii.detect(frame).collect()}
+    mails = [(m.start(), m.end()) for m in re.finditer(r"user[0-9]+@mail\.example\.com", text)]
+    assert [(s["start"], s["end"]) for s in spans[1] if s["kind"] == 0] == mails and spans[2] == spans[3] == []
+    cleaned = {r["doc_id"]: r["text"] for r in pii.redact(frame).collect()}
+    assert cleaned[1].count("[EMAIL]") == 3000 and "@" not in cleaned[1] and cleaned[2] is None and cleaned[3] == ""
+
+
 def test_op8_learns_and_sums_in_linear_time(spark, nothing):
     model = quality_classifier.FactorisationMachine(seed=3)
     rng = np.random.default_rng(0)
@@ -439,14 +478,27 @@ def test_op10_templates_and_phrases(spark, docs, nothing):
     assert a.match(words("permission is granted to for use"), 0) is None and a.match(words("permission granted to a b c d for use"), 0) is None
     with pytest.raises(ValueError):
         license_scan.Automaton("{{3}}")
-    mit = license_scan.TEMPLATES[2][1].replace("[[", "").replace("]]", "")
+    full = lambda label: re.sub(r"\{\{(\d+)\}\}", "Ann Other", next(t for n, t in license_scan.TEMPLATES if n == label).replace("[[", "").replace("]]", ""))
+    mit, bsd = full("mit"), full("bsd-3-clause")
     texts = {
         0: "Licensed under CC BY-NC 4.0. Licensed under CC BY-NC 4.0.", 1: "This work is licensed under the GNU General Public License, version 3.", 2: "apache licensed", 3: "GNU general public\nLicense", 4: mit.replace(" ", "  ").upper(),
-        5: mit.replace("merge", "melt"), 6: "Neither the name of Foo Bar, Inc. nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.", 7: None,
+        5: mit.replace("merge", "melt"), 6: "x " + bsd, 7: None,
     }
     got = by_id(license_scan.scan(spark.createDataFrame(list(texts.items()), "doc_id long, text string")))
-    assert [got[i]["labels"] for i in range(8)] == ["cc-by,cc-by-nc-4.0", "gpl,gpl-3.0", "", "gpl", "mit", "", "bsd-3-clause", ""]
-    assert (got[0]["n_base"], got[0]["first_word"], got[0]["last_word"], got[0]["score"]) == (2, 2, 9, 1.0) and got[2]["first_word"] is None and got[5]["score"] == 0
+    assert [got[i]["labels"] for i in range(8)] == ["cc-by,cc-by-nc-4.0", "gpl,gpl-3.0", "", "gpl", "mit", "mit", "bsd-3-clause", ""]
+    assert (got[0]["n_base"], got[0]["first_word"], got[0]["last_word"], got[0]["score"]) == (2, 2, 9, 1.0) and got[2]["first_word"] is None and got[5]["score"] < 0.05 and got[4]["score"] == 1.0
+    assert by_id(license_scan.scan(spark.createDataFrame([(0, bsd.replace("merchantability", "sale"))], "doc_id long, text string")))[0]["labels"] == ""
+    for label, template in license_scan.TEMPLATES:  # every licence accepts its own wording, whatever stands in its regions
+        words_of = re.sub(r"\{\{\d+\}\}", "Ann", template.replace("[[", "").replace("]]", "")).lower().split()
+        assert license_scan.Automaton(template).match(words_of, 0) is not None, label
     every = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
     odd = by_id(license_scan.scan(docs))
+    table = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    found = by_id(license_scan.scan(table))
+    for r in table.collect():  # the base scan by plain search
+        w = every.findall((r["text"] or "").translate(LOWER))
+        at = sorted((k, label) for phrase, label in license_scan.PHRASES for k in range(len(w)) if w[k : k + len(phrase.split())] == phrase.split())
+        want = (len(w), len(at), at[0][0] if at else None, at[-1][0] if at else None, ",".join(sorted({x for _, x in at})))
+        f = found[r["doc_id"]]
+        assert (f["n_words"], f["n_base"], f["first_word"], f["last_word"], f["base_labels"]) == want and set(f["base_labels"].split(",")) <= set(f["labels"].split(","))
     assert all(odd[i]["n_words"] == len(every.findall((t or "").translate(LOWER))) for i, t in enumerate(AWKWARD)) and license_scan.scan(nothing).count() == 0
