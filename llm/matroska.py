@@ -8,7 +8,8 @@ can't be their child begins. Voids, checksums and unknown elements are skipped.
 
 Defined cases: a null or empty column value has no packets; a file cut short yields the packets
 that are whole; data that isn't EBML raises ValueError in `parse`, and gives no rows in `packets`
-(with the error in `summaries`); repeated rows get equal results.
+(with the error in `summaries`); ties cannot arise; repeated rows get equal results; a very long
+value is held by one task as a whole; only the named columns are read, so others may have any name.
 """
 
 from __future__ import annotations

@@ -9,7 +9,7 @@ least id is found too; (5) union-find turns links into groups.
 
 Defined cases: a null or blank text has an empty set and is linked with nothing; texts of fewer
 words than a shingle have one shingle, the whole sequence; repeated ids with equal text are one
-class; a row without an id is linked with nothing and stays; empty input gives an empty result; other columns are ignored by the search and untouched by
+class; of repeated ids with unlike texts one text stands for the id; a row without an id is linked with nothing and stays; empty input gives an empty result; other columns are ignored by the search and untouched by
 `deduplicate`.
 """
 

@@ -13,7 +13,9 @@ Documents end with `end_id`. Only documents longer than max_tokens are cut; thei
 shorter and every other piece is full.
 
 Defined cases: null and empty texts are one piece, the end id alone; repeated ids pack as separate
-documents; empty input packs into nothing; other columns are ignored.
+documents; empty input packs into nothing; pieces of equal length are alike, and which of them goes
+where follows from their ids; a very long text is cut into pieces by the task that holds it; other
+columns are ignored, whatever their names.
 """
 
 from __future__ import annotations

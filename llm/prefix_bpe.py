@@ -13,7 +13,8 @@ falls on an old one.
 
 Defined cases: null and empty texts have no ids; every byte is a token, so every text has an
 encoding; lone very long matches are encoded in time linear in their length (times the longest
-token); repeated rows get equal ids.
+token); ties cannot arise, since the last token of a prefix is unique; repeated rows get equal ids;
+only the id and the text are read, so other columns may have any name.
 """
 
 from __future__ import annotations

@@ -9,7 +9,9 @@ whose features are computed on executors; scoring runs over every document.
 
 Defined cases: null and empty texts have no words and zero statistics and get the score those give;
 rows without a label are never trained on; repeated labels of an id count once; without labels every
-score is the neutral prior 0.5; repeated rows get equal scores.
+score is the neutral prior 0.5; of sample rows with equal hashes of their ids either may be taken;
+rows that repeat an id with unlike texts are each scored by their own text; a very long text has at
+most BUCKETS features; the only metadata is the text's own length; other columns are never read.
 """
 
 from __future__ import annotations

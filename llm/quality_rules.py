@@ -10,7 +10,8 @@ the Latin script, for which there is no reference.
 Defined cases: null text counts as empty, and an empty document fails for having fewer than 50
 words; ties between references are the same distance; duplicate rows get equal results; no row is
 dropped by `with_quality`; names of other columns never matter, since the document's are prefixed.
-Windows are compared by 64-bit hashes of their words within one document.
+Windows are compared by 64-bit hashes of their words within one document; a very long text is sorted
+by the task that holds it.
 """
 
 from __future__ import annotations

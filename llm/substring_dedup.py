@@ -12,7 +12,8 @@ Overlapping removed windows merge into maximal intervals of words.
 Hashes have 64 bits; among N windows with shared anchors about N^2 / 2^65 pairs collide.
 
 Defined cases: a null, blank or short text (fewer words than a window) loses nothing; repeats
-within one document alone are kept; rows that repeat an id count as that document; a row without
+within one document alone are kept; rows that repeat an id count as that document, and one
+of their kept texts stands for all; a row without
 an id is counted but neither loses words nor takes any from others; empty input gives an empty
 result; other columns pass through `remove_repeats` untouched.
 """
@@ -193,8 +194,8 @@ def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
 
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 50) -> DataFrame:
     """docs, all columns, the text of documents that lose words replaced by the words left, joined by single spaces."""
-    cut = repeated_windows(docs, id_col, text_col, size, True).where("n_removed > 0").select(F.col("doc_id").alias("__id"), F.col("kept").alias("__kept")).dropDuplicates(["__id"])
-    return docs.join(cut, F.col(id_col).cast("long") == F.col("__id"), "left").withColumn(text_col, F.coalesce("__kept", F.col(text_col))).drop("__id", "__kept")
+    cut = repeated_windows(docs, id_col, text_col, size, True).where("n_removed > 0").select(F.col("doc_id").alias("__repeats_id"), F.col("kept").alias("__repeats_kept")).dropDuplicates(["__repeats_id"])
+    return docs.join(cut, F.col(id_col).cast("long") == F.col("__repeats_id"), "left").withColumn(text_col, F.coalesce("__repeats_kept", F.col(text_col))).drop("__repeats_id", "__repeats_kept")
 
 
 def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
