@@ -1,7 +1,13 @@
 """The corpus pipeline: quality rules, near-duplicates, repeated passages, personal data, packing.
 
 Each stage takes (spark, docs, sf_dir); docs has the columns of documents. All but the last return
-those columns.
+those columns, and others that docs has besides.
+
+Defined cases, stage by stage: a null or empty text is rejected by the quality rules; a text without
+words is near nothing and stays; a text shorter than a window loses nothing; a text without personal
+data stays as it is; a null text is packed as its end id alone. Of near-duplicates the least id stays,
+so ties don't arise; repeated rows of an id are one document. Empty tables give empty tables. Texts of
+any length are processed whole.
 """
 
 from __future__ import annotations
