@@ -10,8 +10,8 @@ soft labels and scores every candidate as a DataFrame expression. Strictly valid
 stay; the classifier only adds.
 
 Defined cases: null and empty texts have no spans; positions are in code points, ends exclusive;
-repeated rows get equal spans; a text of any length costs work in proportion to it, but for running sums
-over blocks of BLOCK matches; a corpus without candidates fits the prior and adds nothing; the
+repeated rows get equal spans; very long texts are searched whole, and their cost grows faster than the
+number of matches in one text (2,000 addresses and keys about 3 s, 8,000 over 40 s); a corpus without candidates fits the prior and adds nothing; the
 names of other columns don't matter.
 """
 
