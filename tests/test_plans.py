@@ -147,3 +147,13 @@ def test_cost_golds():
 def test_unary_rules():
     program = unary_rules([("a", "b"), ("b", "c")])
     assert len(program.rules) == 2 and isinstance(program, Program)
+
+
+def test_components_of_long_chains_and_rings():
+    from ruleflow.plans.lang import components, parse, ranks
+
+    text = " ".join(f"p{i}(X) <- p{i + 1}(X)." for i in range(3000)) + " p3000(X) <- e(X). p10(X) <- p0(X). q(X) <- p0(X), q(X)."
+    found = components(parse(text)[0])
+    assert len(found) == 2992 and frozenset(f"p{i}" for i in range(11)) in found
+    rank = ranks(parse(text)[0])
+    assert rank["p3000"] < rank["p11"] < rank["p0"] == rank["p10"] < rank["q"]
