@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable, Iterator, Mapping
 
 import pandas as pd
@@ -12,6 +13,7 @@ from ..plans.cost import program_space, program_time
 from ..plans.lang import Atom, Program
 from ..plans.patterns import subsuming_patterns, variant_patterns
 from .fixpoint import Evaluation
+from .relations import forget_at_exit, shared_folder
 from .solve import prepare
 
 
@@ -55,8 +57,10 @@ def letters_table(spark: SparkSession, name: str = "letters_of") -> None:
 
 
 def save_bucketed(df: DataFrame, name: str, cols: list[str], buckets: int = 64) -> DataFrame:
-    """A table bucketed and sorted by columns, so that later joins and aggregations on them need no exchange."""
-    df.write.bucketBy(buckets, *cols).sortBy(*cols).mode("overwrite").saveAsTable(name)
+    """A table bucketed and sorted by columns, so that later joins and aggregations on them need no exchange. Its files lie under the shared folder and go with the session."""
+    path = f"{shared_folder(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    df.write.bucketBy(buckets, *cols).sortBy(*cols).option("path", path).mode("overwrite").saveAsTable(name)
+    forget_at_exit(df.sparkSession, path)
     return df.sparkSession.table(name)
 
 
