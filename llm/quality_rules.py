@@ -5,7 +5,8 @@ The method then compares two histograms of each document with references of seve
 Jensen-Shannon distance (square root of the divergence in bits, 0 to 1): character classes, and
 common words with everything else as one bin. The nearest reference counts. Too short a document
 isn't judged by a histogram (minimum-length guards), nor is one whose letters are mostly outside
-the Latin script, for which there is no reference.
+the Latin script, for which there is no reference. Prose in a Latin-script language that isn't in
+COMMON_WORDS is judged against those that are, so it may fail: add its reference first.
 
 Defined cases: null text counts as empty, and an empty document fails for having fewer than 50
 words; ties between references are the same distance; duplicate rows get equal results; no row is
@@ -31,6 +32,10 @@ CLASS_SHARES = {
     "fr": (0.710, 0.025, 0.164, 0.026, 0.001, 0.074),
     "es": (0.727, 0.025, 0.164, 0.025, 0.001, 0.058),
     "de": (0.753, 0.045, 0.146, 0.024, 0.001, 0.031),
+    "it": (0.785, 0.022, 0.158, 0.026, 0.001, 0.008),
+    "pt": (0.745, 0.025, 0.164, 0.025, 0.001, 0.040),
+    "nl": (0.790, 0.025, 0.158, 0.024, 0.001, 0.002),
+    "pl": (0.745, 0.025, 0.145, 0.026, 0.001, 0.058),
 }
 #: The most frequent words of each language, by falling frequency.
 COMMON_WORDS = {
@@ -38,6 +43,10 @@ COMMON_WORDS = {
     "fr": "de la le et les des en un du que une pour est par qui dans sur pas au avec ne ce il plus",
     "es": "de la que el en y los se las del con un por no una su para es al lo como más o pero",
     "de": "der die und in den von zu das mit sich des auf für nicht ist im dem ein eine als auch es an werden",
+    "it": "di e il la che in un a per è non una sono si le con i da del al dei nel come più",
+    "pt": "de a o que e do da em um para com não uma os no se na por mais as dos como ao foi",
+    "nl": "de en van het een in is dat op te zijn met voor niet aan er om ook als bij door naar uit wordt",
+    "pl": "w i na z do się nie to że jest o a jak po co od za ale tak przez dla oraz tym był",
 }
 #: Share of running words that the list covers in prose, and how a word's share falls with its rank.
 COVERAGE, RANK_POWER = 0.38, 0.85
@@ -97,11 +106,13 @@ def _class_distance(shape: Column) -> Column:
 
 
 def _word_distance(words: Column, shape: Column) -> Column:
-    def one(language: str) -> Column:
+    every = sorted({w for listed in COMMON_WORDS.values() for w in listed.split()})
+
+    def one(language: str, known: Column) -> Column:
         listed = COMMON_WORDS[language].split()
         weight = [(r + 1) ** -RANK_POWER for r in range(len(listed))]
         shares = [COVERAGE * w / sum(weight) for w in weight] + [1 - COVERAGE]
-        found = F.filter(words, lambda w: w.isin(listed))
+        found = F.filter(known, lambda w: w.isin(listed))
         code = F.lit(None).cast("string")
         marks = F.array_join(F.transform(found, lambda w: F.coalesce(*[F.when(w == x, F.lit(k)) for x, k in zip(listed, _MARKS, strict=True)], code)), "")
 
@@ -113,7 +124,7 @@ def _word_distance(words: Column, shape: Column) -> Column:
         return let(marks, distance)
 
     judged = (F.size(words) >= MIN_WORDS) & (shape["letter"] <= MAX_OTHER_LETTERS * shape["n_chars"])
-    return F.when(judged, F.array_min(F.array(*[one(k) for k in COMMON_WORDS])))
+    return F.when(judged, let(F.filter(words, lambda w: w.isin(every)), lambda known: F.array_min(F.array(*[one(k, known) for k in COMMON_WORDS]))))
 
 
 def _shape(text: Column) -> Column:
