@@ -3,7 +3,8 @@
 The score is the logistic of w0 + sum w_i x_i + sum over pairs <v_i, v_j> x_i x_j. The pair sum takes
 linear time: half of the squared sum of v_i x_i minus the sum of its squares, in each of the k
 dimensions. Words are hashed into buckets with their share of the document as value; statistics
-of the text's structure and its length follow. Training runs on the driver over a bounded sample of
+of the text's structure and its length follow, then metadata: for each numeric column of METADATA,
+its size on a log scale and whether it is missing. Training runs on the driver over a bounded sample of
 labelled rows (at most SAMPLE_ROWS, those with the least hashes of their ids, whatever the corpus),
 whose features are computed on executors; scoring runs over every document.
 
@@ -11,7 +12,8 @@ Defined cases: null and empty texts have no words and zero statistics and get th
 rows without a label are never trained on; repeated labels of an id count once; without labels every
 score is the neutral prior 0.5; of sample rows with equal hashes of their ids either may be taken;
 rows that repeat an id with unlike texts are each scored by their own text; a very long text has at
-most BUCKETS features; the only metadata is the text's own length; other columns are never read.
+most BUCKETS features; a metadata column that is null, negative, no number or absent counts as missing;
+other columns are never read.
 """
 
 from __future__ import annotations
@@ -22,15 +24,35 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import textkernel
-from .spark_util import documents, keyed, map_batches
+from .spark_util import documents, map_batches
 
-BUCKETS, FACTORS, STATISTICS = 1 << 13, 8, 14
+#: Metadata columns; labels, language, source and ids must not be among them. Each gives two features.
+METADATA = ("n_chars",)
+BUCKETS, FACTORS, STATISTICS = 1 << 13, 8, 14 + 2 * len(METADATA)
 SAMPLE_ROWS = 6_000
 EPOCHS, BATCH, RATE, DECAY, SEED = 12, 128, 0.02, 1e-5, 11
 
 
+def with_metadata(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, text, metadata (an array of METADATA's values, null where missing) of each row of docs."""
+    present = {c.lower(): c for c in docs.columns}
+    values = [F.expr(f"try_cast(`{present[m]}` AS double)") if m in present else F.lit(None).cast("double") for m in METADATA]
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"), F.array(*values).alias("metadata"))
+
+
+def _metadata(batch: pa.RecordBatch) -> np.ndarray:
+    """Two features (rows, 2 * len(METADATA)) for each metadata column: log size and whether it is missing."""
+    at = batch.schema.get_field_index("metadata")
+    if at < 0:
+        return np.tile([0.0, 1.0], (batch.num_rows, len(METADATA)))
+    value = batch.column(at).flatten().to_numpy(zero_copy_only=False).astype(float).reshape(batch.num_rows, len(METADATA))
+    known = np.isfinite(value) & (value >= 0)
+    sized = np.log1p(np.where(known, value, 0.0)) / 12
+    return np.stack([sized, (~known).astype(float)], axis=2).reshape(batch.num_rows, 2 * len(METADATA))
+
+
 def _statistics(raw: np.ndarray, offsets: np.ndarray, start: np.ndarray, end: np.ndarray, hashes: np.ndarray, first: np.ndarray, kinds: np.ndarray) -> np.ndarray:
-    """Structure statistics (docs, STATISTICS) scaled to about 0 to 1; the last ones are of the length alone."""
+    """Structure statistics scaled to about 0 to 1; the last ones are of the length alone."""
     size = np.diff(offsets).astype(float)
     words = np.diff(first).astype(float)
     total = np.zeros(len(raw) + 1, np.int64)
@@ -67,6 +89,7 @@ def byte_classes() -> np.ndarray:
 def _features(batch: pa.RecordBatch):
     """For each slice: first row, sparse word values (offsets, bucket, value), dense statistics."""
     raw, off = textkernel.utf8_column(batch.column("text"))
+    given = _metadata(batch)
     for a, b in textkernel.slices(off):
         part, o = raw[off[a] : off[b]], off[a : b + 1] - off[a]
         start, end, hashes, first = textkernel.words(part, o, True)
@@ -77,7 +100,7 @@ def _features(batch: pa.RecordBatch):
         owner = kept // BUCKETS
         value = np.sqrt(counts / n[owner])
         kinds = np.bincount(owner, minlength=b - a)
-        yield a, np.searchsorted(owner, np.arange(b - a + 1)), (kept % BUCKETS).astype(np.int64), value, _statistics(part, o, start, end, hashes, first, kinds)
+        yield a, np.searchsorted(owner, np.arange(b - a + 1)), (kept % BUCKETS).astype(np.int64), value, np.hstack([_statistics(part, o, start, end, hashes, first, kinds), given[a:b]])
 
 
 def sparse_features(docs: DataFrame) -> DataFrame:
@@ -146,7 +169,7 @@ def train(docs: DataFrame, labels: DataFrame, label_col: str = "quality", sample
     """Fitted to the labelled rows of docs (keyed) among the sample_rows labels of least hash; None without labels."""
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label_col).cast("int").alias("label")).where("label is not null").groupBy("doc_id").agg(F.max("label").alias("label"))
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows)
-    found = sparse_features(docs.join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "label")).dropDuplicates(["doc_id"]).drop("doc_id").collect()
+    found = sparse_features(docs.join(F.broadcast(chosen), "doc_id")).dropDuplicates(["doc_id"]).drop("doc_id").collect()
     if not found:
         return None
     rows = [(np.concatenate([np.array(r["bucket"], np.int64), BUCKETS + np.arange(STATISTICS)]), np.concatenate([np.array(r["value"], float), np.array(r["stats"], float)])) for r in found]
@@ -181,7 +204,7 @@ def held_out(doc_id):
 
 
 def op8_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = keyed(documents(spark, sf_dir), "doc_id", "text")
+    docs = with_metadata(documents(spark, sf_dir))
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet").where(~held_out(F.col("doc_id")))
     scored = score(docs, train(docs, labels))
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
