@@ -26,8 +26,8 @@ from .spark_util import documents, keyed, map_batches, map_groups, stage
 
 #: 160 slots in 32 bands of 5: a pair of similarity 0.8 is missed with probability 3e-6.
 SLOTS, ROWS = 160, 5
-#: Shingles of one block of a bucket that is compared in full, and of the members compared with one representative.
-BLOCK_SHINGLES = 200_000
+#: Shingles and rows of one block of a bucket that is compared in full, and of the members compared with one representative.
+BLOCK_SHINGLES, BLOCK_ROWS = 200_000, 1_000
 
 
 def _sets(batch: pa.RecordBatch, size: int):
@@ -115,10 +115,15 @@ def _links_among(table: pa.Table, percent: int, hub: bool) -> pa.Table | None:
     return pa.table({"a": a, "b": b})
 
 
+def _n_blocks():
+    """Blocks of a group, so that each has about BLOCK_SHINGLES and BLOCK_ROWS at most."""
+    return F.greatest(F.ceil(F.sum("bytes") / F.lit(8 * BLOCK_SHINGLES)), F.ceil(F.count(F.lit(1)) / F.lit(BLOCK_ROWS))).cast("int").alias("blocks")
+
+
 def _compare_with_hub(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Links (a, b) of the candidate pairs (doc_id, hub), where one hub may have any number of documents."""
     sized = pairs.join(sets.select("doc_id", F.length("shingles").alias("bytes")), "doc_id")
-    blocks = sized.groupBy("hub").agg(F.ceil(F.sum("bytes") / F.lit(8 * BLOCK_SHINGLES)).cast("int").alias("blocks"))
+    blocks = sized.groupBy("hub").agg(_n_blocks())
     members = pairs.join(blocks, "hub").select("hub", F.pmod(F.xxhash64("doc_id"), "blocks").alias("block"), "doc_id", F.lit(0).alias("side"))
     hubs = blocks.select("hub", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks").cast("long") - 1)).alias("block"), F.col("hub").alias("doc_id"), F.lit(1).alias("side"))
     rows = members.unionByName(hubs).join(sets, "doc_id").withColumn("label", F.col("doc_id"))
@@ -128,7 +133,7 @@ def _compare_with_hub(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFr
 def _compare_buckets(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Links (a, b) between documents of one bucket (band, key) with different labels, all of them compared, in pairs of blocks."""
     sized = members.join(sets.select("doc_id", F.length("shingles").alias("bytes")), "doc_id")
-    blocks = sized.groupBy("band", "key").agg(F.ceil(F.sum("bytes") / F.lit(8 * BLOCK_SHINGLES)).cast("int").alias("blocks"))
+    blocks = sized.groupBy("band", "key").agg(_n_blocks())
     own = F.pmod(F.xxhash64("doc_id"), "blocks").cast("int")
     spread = members.join(blocks, ["band", "key"]).withColumn("side", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     rows = spread.select("band", "key", F.least("side", "other").alias("low"), F.greatest("side", "other").alias("high"), "side", "doc_id", "label").join(sets, "doc_id")
@@ -146,7 +151,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     shared = banded.groupBy("band", "key").agg(F.min("doc_id").alias("hub"), F.max("doc_id").alias("last")).where("hub < last").drop("last")
     members = stage(banded.join(shared, ["band", "key"]))
     needed = members.select("doc_id").distinct()
-    sets = stage(_shingle_sets(texts.dropDuplicates(["doc_id"]).join(needed, "doc_id", "left_semi"), shingle_words))
+    sets = stage(_shingle_sets(texts.join(needed, "doc_id", "left_semi").dropDuplicates(["doc_id"]), shingle_words))
     links = stage(_compare_with_hub(members.where("doc_id <> hub").select("doc_id", "hub").distinct(), sets, percent))
     label = components(links)
     labelled = members.join(label.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("band", "key", "doc_id", F.coalesce("root", "doc_id").alias("label"))
