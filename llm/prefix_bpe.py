@@ -199,11 +199,21 @@ class _Kept(dict):
         return ids
 
 
-@lru_cache(maxsize=2)
-def codec(path: str) -> PrefixBpe:
+def _ranks(path: str) -> dict[bytes, int]:
     """The rank file at path: a base64 token and its rank in each line."""
     with open(path, "rb") as f:
-        return PrefixBpe({base64.b64decode(token): int(rank) for token, rank in map(bytes.split, f)})
+        return {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, f)}
+
+
+@lru_cache(maxsize=2)
+def codec(path: str) -> PrefixBpe:
+    return PrefixBpe(_ranks(path))
+
+
+@lru_cache(maxsize=2)
+def _tokens(path: str) -> dict[int, bytes]:
+    """All that decoding needs, so that its workers keep none of the encoder's tables."""
+    return {rank: token for token, rank in _ranks(path).items()}
 
 
 @lru_cache(maxsize=2)
@@ -228,7 +238,7 @@ def decode_column(encoded: DataFrame, vocabulary: str) -> DataFrame:
     """doc_id, ids, bytes: what the ids stand for."""
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
-        tokens = codec(vocabulary).tokens.__getitem__
+        tokens = _tokens(vocabulary).__getitem__
         out = [b"".join(map(tokens, np.frombuffer(x.as_py(), "<u4").tolist())) for x in batch.column("ids")]
         return pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("ids"), pa.array(out, pa.binary())], names=["doc_id", "ids", "bytes"])
 

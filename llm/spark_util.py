@@ -35,14 +35,28 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+#: Bytes of a record batch above which `map_batches` halves it; a single longer row stays whole.
+BATCH_BYTES = 8 << 20
+
+
+def _halves(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    if batch.nbytes <= BATCH_BYTES or batch.num_rows < 2:
+        yield batch
+    else:
+        half = batch.num_rows // 2
+        yield from _halves(batch.slice(0, half))
+        yield from _halves(batch.slice(half))
+
+
 def map_batches(df: DataFrame, func: Callable[[pa.RecordBatch], pa.RecordBatch | None], schema: str) -> DataFrame:
-    """mapInArrow with one function of a record batch. Long batches come in slices of few rows, so that a batch of long texts stays small."""
+    """mapInArrow with one function of a record batch. Long batches come in slices of at most BATCH_BYTES, so that what func makes of long texts stays small."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = func(batch)
-            if out is not None and out.num_rows:
-                yield out
+            for part in _halves(batch):
+                out = func(part)
+                if out is not None and out.num_rows:
+                    yield out
 
     return df.mapInArrow(run, schema)
 
