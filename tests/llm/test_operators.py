@@ -8,11 +8,12 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
 from llm import components as C
-from llm import license_scan, matroska, near_dedup, packing, pii, prefix_bpe, quality_classifier, quality_rules, quotation, substring_dedup, superminhash, textkernel
+from llm import license_scan, matroska, near_dedup, packing, pii, prefix_bpe, quality_classifier, quality_rules, quotation, spark_util, substring_dedup, superminhash, textkernel
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -43,6 +44,14 @@ def by_id(df):
     return {r["doc_id"]: r for r in df.collect()}
 
 
+def test_long_batches_come_in_slices(monkeypatch):
+    monkeypatch.setattr(spark_util, "BATCH_BYTES", 1000)
+    texts = [None, "", "a" * 5000, *["b" * n for n in range(60)]]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(len(texts))), pa.array(texts)], names=["doc_id", "text"])
+    parts = list(spark_util._halves(batch))
+    assert [x for p in parts for x in p.column("text").to_pylist()] == texts and all(p.num_rows == 1 or p.nbytes <= 1000 for p in parts) and len(parts) > 3
+
+
 def test_word_kernel():
     texts = [t or "" for t in AWKWARD]
     import pyarrow as pa
@@ -150,6 +159,38 @@ def test_op2_plan_keeps_every_capacity(score):
         packing.plan({101: 1}, 100, 10, 10_000)
 
 
+def fewest(pieces, tokens, docs, cost):
+    """The least number of sequences, by trying every way to place each piece."""
+    best = len(pieces)
+
+    def place(k, bins):
+        nonlocal best
+        if len(bins) >= best:
+            return
+        if k == len(pieces):
+            best = len(bins)
+            return
+        for i, b in enumerate(bins):
+            if b not in bins[:i] and sum(b) + pieces[k] <= tokens and len(b) < docs and sum(x * x for x in b) + pieces[k] ** 2 <= cost:
+                place(k + 1, [*bins[:i], tuple(sorted((*b, pieces[k]))), *bins[i + 1 :]])
+        place(k + 1, [*bins, (pieces[k],)])
+
+    place(0, [])
+    return best
+
+
+def test_op2_document_and_cost_capacities_bind():
+    rng = random.Random(8)
+    for _ in range(40):
+        pieces = sorted((rng.randint(5, 60) for _ in range(8)), reverse=True)
+        loose = fewest(pieces, 100, 8, 10_000)
+        for docs, cost in ((8, 10_000), (2, 10_000), (8, 3_600)):
+            least = fewest(pieces, 100, docs, cost)
+            _, n = packing.plan(dict(collections.Counter(pieces)), 100, docs, cost)
+            assert loose <= least <= n <= least + 1
+    assert packing.plan({10: 8}, 100, 2, 10_000)[1] == 4 and packing.plan({10: 8}, 100, 8, 200)[1] == 4 and packing.plan({10: 8}, 100, 8, 10_000)[1] == 1
+
+
 @pytest.fixture(scope="module")
 def bpe():
     from llm import _tokenizer_assets
@@ -244,9 +285,11 @@ def test_op4_equals_brute_force(spark, docs, nothing, size):
     assert kept.columns == docs.columns and {r["doc_id"] for r in kept.collect()} == set(classes_of(dict(enumerate(AWKWARD)), 5).values())
 
 
-def test_op4_blocks_and_levels(spark, monkeypatch):
+@pytest.mark.parametrize(("block_shingles", "block_rows"), [(100, 1000), (200_000, 3)])
+def test_op4_blocks_and_levels(spark, monkeypatch, block_shingles, block_rows):
     """Many small blocks and many levels of union-find give the same groups."""
-    monkeypatch.setattr(near_dedup, "BLOCK_SHINGLES", 100)
+    monkeypatch.setattr(near_dedup, "BLOCK_SHINGLES", block_shingles)
+    monkeypatch.setattr(near_dedup, "BLOCK_ROWS", block_rows)
     texts = {i: prose(i // 9, 60) + f" end{i}" for i in range(36)}
     got = by_id(near_dedup.near_duplicates(spark.createDataFrame(list(texts.items()), "doc_id long, text string"), shingle_words=2))
     assert {i: r["component_id"] for i, r in got.items()} == classes_of(texts, 2)
@@ -315,6 +358,13 @@ def test_op6_counts_and_verdicts(spark, docs, nothing):
     assert kept.columns == docs.columns and quality_rules.with_quality(nothing).count() == 0
 
 
+def test_op6_knows_more_languages(spark):
+    polish = "W małym mieście nad rzeką mieszkał stary zegarmistrz, który co rano otwierał swój sklep. Ludzie mówili, że nie ma zegara, jakiego by nie naprawił. Pewnego dnia przyszła do niego dziewczyna i położyła na stole mały zegarek. Nie chodził od wielu lat, ale dla jej matki był ważny. Zegarmistrz spojrzał na niego, uśmiechnął się i powiedział, żeby wróciła za tydzień, bo to nie jest prosta sprawa."
+    italian = "In una piccola città sul fiume viveva un vecchio orologiaio che ogni mattina apriva la sua bottega. La gente diceva che non c'era orologio che lui non sapesse riparare. Un giorno entrò una ragazza e mise sul tavolo un piccolo orologio. Non andava da molti anni, ma per sua madre era importante. Il vecchio lo guardò, sorrise e disse di tornare dopo una settimana, perché non era una cosa semplice da fare con le sue mani."
+    got = by_id(quality_rules.with_quality(spark.createDataFrame([(1, polish), (2, italian)], "doc_id long, text string")))
+    assert got[1]["kept"] and got[2]["kept"]
+
+
 def test_op7_links_quotes(spark):
     rows = [
         (1, 0, "user", "Hello there, how are you today?\nSecond line of text here"), (1, 1, "assistant", "> Hello there, how are you today?\nI am fine, thanks a lot"),
@@ -442,6 +492,19 @@ def test_op8_learns_and_sums_in_linear_time(spark, nothing):
     assert all(r["h"] == (zlib.crc32(str(r["id"]).encode()) % 5 == 0) for r in ids)
 
 
+def test_op8_metadata(spark):
+    rows = [(1, "same text", 10), (2, "same text", 100_000), (3, "same text", None), (4, "same text", -5)]
+    given = quality_classifier.with_metadata(spark.createDataFrame(rows, "doc_id long, text string, n_chars long"))
+    absent = quality_classifier.with_metadata(spark.createDataFrame([(5, "same text", "x")], "doc_id long, text string, label string"))
+    wordy = quality_classifier.with_metadata(spark.createDataFrame([(6, "same text", "many")], "doc_id long, text string, N_Chars string"))
+    model = quality_classifier.FactorisationMachine(seed=3)
+    model.linear[-2:] = 1.0, -1.0
+    got = {r["doc_id"]: r["score"] for r in quality_classifier.score(given.unionByName(absent).unionByName(wordy), model).collect()}
+    assert got[1] < got[2] and got[3] == got[4] == got[5] == got[6] < got[1]
+    trained = quality_classifier.train(given, spark.createDataFrame([(1, 0), (2, 1)], "doc_id long, quality int"))
+    assert trained is not None and len(trained.linear) == quality_classifier.BUCKETS + quality_classifier.STATISTICS
+
+
 def removed(texts, size):
     words = {i: WORD.findall(t or "") for i, t in texts.items()}
     low = {}
