@@ -127,6 +127,8 @@ class Automaton:
                 if not opened:
                     self.mandatory.append(part)
         self.end = state
+        self._start, self._moves = frozenset(self._closed({0})), {}
+        self._known = frozenset(w for step in self.steps for w, _ in step if w is not None)
         if opened or not self.mandatory:
             raise ValueError("a template needs mandatory words and closed markup")
 
@@ -149,14 +151,20 @@ class Automaton:
         return {w for s in self._closed({0}) for w, _ in self.steps[s]}
 
     def match(self, words: list[str], at: int) -> int | None:
-        """The end of the shortest accepted run of words from place `at` on."""
-        now = self._closed({0})
+        """The end of the shortest accepted run of words from place `at` on. Steps between sets of states are kept; words that no template step names are all alike."""
+        now = self._start
         while now:
             if self.end in now:
                 return at
             if at == len(words):
                 return None
-            now = self._closed({t for s in now for w, t in self.steps[s] if w is None or w == words[at]})
+            word = words[at] if words[at] in self._known else None
+            then = self._moves.get((now, word))
+            if then is None:
+                then = frozenset(self._closed({t for s in now for w, t in self.steps[s] if w is None or w == word}))
+                if len(self._moves) < 100_000:
+                    self._moves[now, word] = then
+            now = then
             at += 1
         return None
 
@@ -175,6 +183,7 @@ class Scanner:
         needed = [sorted(set(a.mandatory), key=lambda w: (-len(w), w))[:3] for _, a in self.templates]
         self.needed = [np.sort(_hash(n)) for n in needed]
         self.telling = np.unique(np.concatenate(self.needed)) if self.needed else np.zeros(0, np.uint64)
+        self.places = [np.searchsorted(self.telling, n) for n in self.needed]
 
     def scan(self, raw: np.ndarray, offsets: np.ndarray):
         """For each document: words, places, first and last place, base labels, all labels, share of its words inside accepted templates."""
@@ -199,11 +208,15 @@ class Scanner:
                 high[d] = max(high[d], p)
         labels, score = [set(b) for b in base], np.zeros(docs)
         lowered = textkernel.lower(raw).tobytes()
-        for d in np.unique(doc[np.isin(hashes, self.telling)]).tolist():
-            here = np.unique(hashes[first[d] : first[d + 1]])
-            chosen = [i for i, w in enumerate(self.needed) if np.isin(w, here).all()]
-            if not chosen:
-                continue
+        at = np.minimum(np.searchsorted(self.telling, hashes), max(len(self.telling) - 1, 0))
+        tells = self.telling[at] == hashes if len(self.telling) else np.zeros(n, bool)
+        owners, back = np.unique(doc[tells], return_inverse=True)
+        held = np.zeros((len(owners), len(self.telling)), bool)
+        held[back, at[tells]] = True
+        possible = np.array([held[:, w].all(axis=1) for w in self.places]) if self.places else np.zeros((0, len(owners)), bool)
+        for k in np.flatnonzero(possible.any(axis=0)).tolist():
+            d = int(owners[k])
+            chosen = np.flatnonzero(possible[:, k]).tolist()
             words = [lowered[a:b].decode("utf-8", "replace") for a, b in zip(start[first[d] : first[d + 1]].tolist(), end[first[d] : first[d + 1]].tolist(), strict=True)]
             covered = np.zeros(len(words), bool)
             for i in chosen:
