@@ -5,7 +5,7 @@ import pytest
 
 from ruleflow.operators.onetask import TaskEvaluation
 from ruleflow.operators.sharedrows import SharedRows, passengers
-from ruleflow.operators.solve import prepare
+from ruleflow.operators.solve import prepare, solve
 from ruleflow.plans.lang import Atom, Var, without_dead
 from ruleflow.sources import workloads as W
 
@@ -30,3 +30,29 @@ def test_demands_wait_for_other_hypotheses_where_returns_are_not_counted(method)
     assert {p: r.rows for p, r in free.relations.items()} == {p: r.rows for p, r in counted.relations.items()}
     assert (free.firings, free.waves) == (counted.firings, counted.waves)
     assert free.steps < counted.steps
+
+
+@pytest.mark.parametrize("seed", range(4))
+@pytest.mark.parametrize("counted", [True, False])
+@pytest.mark.parametrize("first", [3, X])
+def test_negations_shrink_sets(seed, counted, first):
+    ready = _ready(W.KIN, Atom("kin", (first, Y)), "tabled_subsuming", 40, {"fam": 60}, seed, early_completion=True)
+    plain, shared = TaskEvaluation(*ready, "demand_first").run(), _shared(*ready, counted=counted)
+    assert {p: r.rows for p, r in shared.relations.items()} == {p: r.rows for p, r in plain.relations.items()}
+    assert (shared.firings, shared.waves, shared.products) == (plain.firings, plain.waves, plain.products)
+    assert shared.joined == plain.joined or not counted
+
+
+def test_negations_do_not_open_products():
+    """Calls of 2,000 times 2,000 values, of which those answered ask no more: rows are never opened."""
+    ready = _ready(W.KIN, Atom("kin", (3, Y)), "tabled_subsuming", 20_000, {"fam": 10_000}, 1, early_completion=True)
+    done = _shared(*ready, counted=False)
+    assert done.steps < 10_000_000 < done.relations["call_kin_bb"].rows
+
+
+def test_demands_are_written_when_they_are_read(spark):
+    n = 4000
+    fam = spark.range(n).selectExpr("id AS c0", f"id + {n} AS c1")
+    done = solve(spark, W.KIN, Atom("kin", (0, Y)), {"fam": fam}, "demand_variant", engine="task")
+    assert done.relations.df.where("tag LIKE '%d_kin_bb'").isEmpty()
+    assert done.relations["d_kin_bb"].count() == done.metrics.inferred["d_kin_bb"]
