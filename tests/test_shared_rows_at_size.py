@@ -1,11 +1,14 @@
 """Shared rows on larger data: the order of joins, sets as bits, negations, and evaluations side by side."""
 
+import threading
+
 import numpy as np
 import pytest
 
+from ruleflow import queries
 from ruleflow.operators.onetask import TaskEvaluation
 from ruleflow.operators.sharedrows import SharedRows, passengers
-from ruleflow.operators.solve import prepare, solve
+from ruleflow.operators.solve import METHODS, prepare, solve
 from ruleflow.plans.lang import Atom, Var, without_dead
 from ruleflow.sources import workloads as W
 
@@ -56,3 +59,27 @@ def test_demands_are_written_when_they_are_read(spark):
     done = solve(spark, W.KIN, Atom("kin", (0, Y)), {"fam": fam}, "demand_variant", engine="task")
     assert done.relations.df.where("tag LIKE '%d_kin_bb'").isEmpty()
     assert done.relations["d_kin_bb"].count() == done.metrics.inferred["d_kin_bb"]
+
+
+def test_methods_are_counted_side_by_side(spark, monkeypatch):
+    active, most, lock = 0, 0, threading.Lock()
+
+    def watched(*args, **how):
+        nonlocal active, most
+        with lock:
+            active += 1
+            most = max(most, active)
+        try:
+            return solve(*args, **how)
+        finally:
+            with lock:
+                active -= 1
+
+    monkeypatch.setattr(queries, "solve", watched)
+    folder = "/root/testdata/sf0.001"
+    rows = {r[0]: tuple(r)[1:] for r in queries.QUERIES["metrics_all_methods_bound"](spark, folder).collect()}
+    assert most > 1 and tuple(rows) == METHODS
+    base = W.fam(spark, folder, 20)
+    for method in ("demand_variant", "tabled_subsuming"):
+        m = solve(spark, W.KIN, Atom("kin", (W.busiest(base, "fam"), Y)), base, method, count_firings=True).metrics
+        assert rows[method] == (m.all_firings, m.returns, m.inserts, m.demands, m.space, m.waves)
