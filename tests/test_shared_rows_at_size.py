@@ -7,6 +7,7 @@ import pytest
 
 from ruleflow import queries
 from ruleflow.operators.onetask import TaskEvaluation
+from ruleflow.operators import sharedrows
 from ruleflow.operators.sharedrows import SharedRows, passengers
 from ruleflow.operators.solve import METHODS, prepare, solve
 from ruleflow.plans.lang import Atom, Var, without_dead
@@ -83,3 +84,15 @@ def test_methods_are_counted_side_by_side(spark, monkeypatch):
     for method in ("demand_variant", "tabled_subsuming"):
         m = solve(spark, W.KIN, Atom("kin", (W.busiest(base, "fam"), Y)), base, method, count_firings=True).metrics
         assert rows[method] == (m.all_firings, m.returns, m.inserts, m.demands, m.space, m.waves)
+
+
+@pytest.mark.parametrize("how", [{"method": "demand_focus", "first": 3}, {"method": "demand_subsuming", "first": X}, {"method": "demand_subsuming", "first": X, "split": True}])
+def test_dense_results_with_swept_sets_and_known_boxes(how, monkeypatch):
+    """Every wave forgets what no relation holds, and boxes of any size are remembered."""
+    monkeypatch.setattr(sharedrows, "SWEEP", 10**9)
+    monkeypatch.setattr(sharedrows, "BOX", 4)
+    ready = _ready(W.KIN, Atom("kin", (how["first"], Y)), how["method"], 150, {"fam": 170}, 2, split=how.get("split", False))
+    plain, shared = TaskEvaluation(*ready, "demand_first").run(), _shared(*ready, everything=True)
+    assert {p: r.rows for p, r in shared.relations.items()} == {p: r.rows for p, r in plain.relations.items()}
+    assert (shared.firings, shared.waves, shared.joined) == (plain.firings, plain.waves, plain.joined)
+    assert all(r.rows == int(shared.pool.size(r.everything.ids).sum()) for p, r in shared.relations.items() if p in shared.places)
