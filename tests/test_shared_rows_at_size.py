@@ -96,3 +96,15 @@ def test_dense_results_with_swept_sets_and_known_boxes(how, monkeypatch):
     assert {p: r.rows for p, r in shared.relations.items()} == {p: r.rows for p, r in plain.relations.items()}
     assert (shared.firings, shared.waves, shared.joined) == (plain.firings, plain.waves, plain.joined)
     assert all(r.rows == int(shared.pool.size(r.everything.ids).sum()) for p, r in shared.relations.items() if p in shared.places)
+
+
+@pytest.mark.parametrize("method", ["demand_subsuming", "tabled_subsuming"])
+def test_stored_prefixes_are_keyed_by_what_joins_look_up(method):
+    """A prefix (V, X) is looked up by V, so its sets hold X: they then go into results whole, as without split rules, instead of one by one."""
+    ready = _ready(W.KIN, Atom("kin", (X, Y)), method, 400, {"fam": 400}, 3, split=True)
+    prefix = next(r.head.pred for r in ready[0].rules if r.head.pred in ready[0].split and r.body[-1].pred in ready[0].derived)
+    assert passengers(ready[0], True)[prefix] == 1
+    plain, shared = TaskEvaluation(*ready, "demand_first").run(), _shared(*ready, everything=True)
+    assert {p: r.rows for p, r in shared.relations.items()} == {p: r.rows for p, r in plain.relations.items()}
+    whole = _shared(*_ready(W.KIN, Atom("kin", (X, Y)), method, 400, {"fam": 400}, 3), everything=True)
+    assert shared.steps < 1.5 * whole.steps
