@@ -108,3 +108,27 @@ def test_stored_prefixes_are_keyed_by_what_joins_look_up(method):
     assert {p: r.rows for p, r in shared.relations.items()} == {p: r.rows for p, r in plain.relations.items()}
     whole = _shared(*_ready(W.KIN, Atom("kin", (X, Y)), method, 400, {"fam": 400}, 3), everything=True)
     assert shared.steps < 1.5 * whole.steps
+
+
+def test_stored_prefixes_are_written_when_they_are_read(spark):
+    n = 600
+    fam = spark.range(4 * n).selectExpr(f"id % {n} AS c0", f"(id * 7 + id div {n} * 31) % {n} AS c1").distinct()
+    done = solve(spark, W.KIN, Atom("kin", (X, Y)), {"fam": fam}, "demand_subsuming", split=True, engine="task")
+    assert done.answers.count() == n * n
+    assert done.relations.places.keys() >= {"part1", "part2"} and done.relations.df.where("tag LIKE '%part%'").isEmpty()
+    assert done.relations["part2"].distinct().count() == done.metrics.inferred["part2"] == n * n
+
+
+def test_joined_sets_are_those_of_each_key():
+    """Whether a key and a number of a set fit one number, or not, or there are none."""
+    rng = np.random.default_rng(0)
+    pool = sharedrows.Sets(500)
+    ids = np.array([pool.add(np.unique(rng.integers(0, 500, n))) for n in rng.integers(1, 200, 40)])
+    few, sets = rng.integers(0, 30, 300), rng.choice(ids, 300)
+    for keys in (few, few + (1 << 61), few[:0]):
+        got, united = pool.joined(keys, sets[: len(keys)])
+        want = {}
+        for k, i in zip(keys.tolist(), sets.tolist()):
+            want.setdefault(k, set()).update(pool.members[i].tolist())
+        assert {k: set(pool.members[i].tolist()) for k, i in zip(got.tolist(), united.tolist())} == want
+        assert got.tolist() == sorted(want)
